@@ -14,6 +14,7 @@ rows and extra columns have no effect; output columns replace input columns of t
 from __future__ import annotations
 
 import re
+from collections.abc import Iterator
 from functools import cache
 
 import numpy as np
@@ -22,8 +23,10 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 MARK = "▁"
-TABLE_WORDS = 200_000
+TABLE_WORDS = 250_000
 LONG_WORD = 64
+#: Characters of texts that are taken together when the table is extended.
+GROUP_CHARS = 1 << 18
 
 
 class Segmenter:
@@ -36,53 +39,63 @@ class Segmenter:
         pieces = [self.model.id_to_piece(i) for i in range(self.model.get_piece_size())]
         normal = [p for i, p in enumerate(pieces) if not (self.model.is_control(i) or self.model.is_byte(i) or self.model.is_unknown(i))]
         plain = self.model.encode("  a b ", out_type=str)
-        self.separable = not any(re.search(f"[^{MARK}]{MARK}|.\n|\n.", p, re.S) for p in normal) and "".join(plain) == MARK * 3 + "a" + MARK + "b" + MARK
-        self.split = re.compile(f"[ {MARK}]+[^ {MARK}\n]*|\n[^ {MARK}\n]*").findall
+        feed = self.model.encode("a\na")
+        self.separable = len(feed) == 3 and "".join(plain) == MARK * 3 + "a" + MARK + "b" + MARK and not any(re.search(f"[^{MARK}]{MARK}|\n", p) for p in normal)
+        self.feed = feed[1]
+        self.split = re.compile(f"[ {MARK}]+[^ {MARK}\n]*|\n|[^ {MARK}\n]+").findall
         self.table: dict[str, bytes] = {}
         self.begin, self.end = (np.array([i], "<u4").tobytes() for i in (self.model.bos_id(), self.model.eos_id()))
-        self.bare = np.array([self.model.piece_to_id(MARK)], "<u4").tobytes()
-
-    def _learn(self, words: list[str]) -> dict[str, bytes]:
-        """Ids of each word. The model puts a marker before any text that isn't empty, so the first one is left off."""
-        out = {}
-        for w in words:
-            out[w] = b""
-        marked = [w for w in words if w[0] != "\n" and len(w) > 1]
-        for w, ids in zip(marked, self.model.encode([w[1:] for w in marked], num_threads=1)):
-            out[w] = np.array(ids, "<u4").tobytes()
-        for w in words:
-            if len(w) == 1 and w != "\n":
-                out[w] = self.bare
-        fed = [w for w in words if w[0] == "\n"]
-        if fed:
-            lead = len(self.model.encode("a"))
-            for w, ids in zip(fed, self.model.encode(["a" + w for w in fed], num_threads=1)):
-                out[w] = np.array(ids[lead:], "<u4").tobytes()
+
+    def _learn(self, words: list[str]) -> Iterator[tuple[str, bytes]]:
+        """Packed ids of each word: many words, a line feed before each, are segmented in one call and parted at the feeds."""
+        for at in range(0, len(words), 2048):
+            some = words[at : at + 2048]
+            ids = np.array(self.model.encode("\n" + "\n".join(some)), "<u4")
+            cut = np.flatnonzero(ids == self.feed) * 4
+            raw, ends = ids.tobytes(), [*cut[1:].tolist(), 4 * len(ids)]
+            yield from ((w, raw[a + 4 : b]) for w, a, b in zip(some, cut.tolist(), ends))
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """Ids of whole texts, begin and end included."""
+        if not self.separable:
+            return [self.begin + np.array(self.model.encode(t), "<u4").tobytes() + self.end for t in texts]
+        out: list[bytes] = []
+        for group in _groups(texts):
+            words = [self.split(MARK + t) if t else [] for t in group]
+            fresh = set().union(*words) - self.table.keys()
+            if len(self.table) + len(fresh) > TABLE_WORDS:
+                self.table.clear()
+                fresh = set().union(*words)
+            fresh.discard("\n")
+            self.table["\n"] = np.array([self.feed], "<u4").tobytes()
+            self.table.update(self._learn(list(fresh)))
+            get = self.table.__getitem__
+            out += [self.begin + b"".join(map(get, w)) + self.end for w in words]
+            for w in fresh:
+                if len(w) > LONG_WORD:
+                    del self.table[w]
         return out
 
     def encode(self, text: str) -> bytes:
-        if not text:
-            return self.begin + self.end
-        if not self.separable:
-            return self.begin + np.array(self.model.encode(text), "<u4").tobytes() + self.end
-        words = self.split(MARK + text)
-        table = self.table
-        try:
-            return self.begin + b"".join([table[w] for w in words]) + self.end
-        except KeyError:
-            pass
-        fresh = list({w for w in words if w not in table})
-        if len(table) + len(fresh) > TABLE_WORDS:
-            table.clear()
-            fresh = list(set(words))
-        own = self._learn(fresh)
-        table.update((w, ids) for w, ids in own.items() if len(w) <= LONG_WORD)
-        return self.begin + b"".join([table[w] if w in table else own[w] for w in words]) + self.end
+        return self.encode_all([text])[0]
 
     def decode(self, packed: bytes) -> str:
         return self.model.decode(np.frombuffer(packed, "<u4").tolist())
 
 
+def _groups(texts: list[str]) -> Iterator[list[str]]:
+    """Runs of texts of about ``GROUP_CHARS`` characters."""
+    group, size = [], 0
+    for t in texts:
+        group.append(t)
+        size += len(t)
+        if size >= GROUP_CHARS:
+            yield group
+            group, size = [], 0
+    if group:
+        yield group
+
+
 @cache
 def segmenter(model_file: str) -> Segmenter:
     return Segmenter(model_file)
@@ -94,7 +107,7 @@ def encode_texts(docs: DataFrame, model_file: str, text_col: str = "text", out:
     @F.arrow_udf("binary" if packed else "array<int>")
     def encode(texts: pa.Array) -> pa.Array:
         s = segmenter(model_file)
-        made = [s.encode(t.as_py() or "") for t in texts]
+        made = s.encode_all([t or "" for t in texts.to_pylist()])
         return pa.array(made, pa.binary()) if packed else pa.array([np.frombuffer(x, "<i4") for x in made], pa.list_(pa.int32()))
 
     return docs.withColumn(out, encode(F.col(text_col)))
@@ -118,7 +131,7 @@ def encode_decode(docs: DataFrame, model_file: str, text_col: str = "text") -> D
     @F.arrow_udf("ids binary, decoded string")
     def both(texts: pa.Array) -> pa.Array:
         s = segmenter(model_file)
-        made = [s.encode(t.as_py() or "") for t in texts]
+        made = s.encode_all([t or "" for t in texts.to_pylist()])
         return pa.StructArray.from_arrays([pa.array(made, pa.binary()), pa.array([s.decode(x) for x in made], pa.string())], ["ids", "decoded"])
 
     rest = [c for c in docs.columns if c not in ("ids", "decoded")]
