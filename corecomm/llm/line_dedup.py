@@ -17,6 +17,8 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from corecomm.llm.batches import small_batches, text_udf
+
 SPACE = " \t\n\x0b\x0c\r"
 
 
@@ -27,7 +29,7 @@ def line_key(line: str, min_chars: int) -> bytes | None:
 
 
 def _keys_udf(min_chars: int):
-    @F.arrow_udf("array<binary>")
+    @text_udf("array<binary>")
     def keys(texts: pa.Array) -> pa.Array:
         out = []
         for t in texts:
@@ -40,7 +42,7 @@ def _keys_udf(min_chars: int):
 
 
 def _rebuild_udf(min_chars: int):
-    @F.arrow_udf("text string, n_lines long, n_dropped long")
+    @text_udf("text string, n_lines long, n_dropped long")
     def rebuild(texts: pa.Array, gone: pa.Array) -> pa.Array:
         kept, lines, dropped = [], [], []
         for t, g in zip(texts, gone):
@@ -64,7 +66,8 @@ def _rebuild_udf(min_chars: int):
 
 def shared_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = 40, min_docs: int = 5) -> DataFrame:
     """(id, key) of the lines to drop: keys in at least ``min_docs`` rows, in all but the largest id."""
-    held = docs.select(F.col(id_col).alias("id"), F.explode(_keys_udf(min_chars)(F.col(text_col))).alias("key"))
+    small_batches(docs.sparkSession)
+    held = docs.select(F.col(id_col).alias("id"), _keys_udf(min_chars)(F.col(text_col)).alias("keys")).select("id", F.explode("keys").alias("key"))
     shared = held.groupBy("key").agg(F.count("*").alias("n"), F.max("id").alias("last")).where(F.col("n") >= min_docs)
     return held.join(shared, "key").where(F.col("last").isNotNull() & ~F.col("id").eqNullSafe(F.col("last"))).select("id", "key")
 

@@ -12,7 +12,8 @@ only after their size is checked.
 
 Defined results: words are maximal runs of ASCII letters, digits and non-ASCII characters, A-Z
 lower-cased. An item with fewer words than a window is one window; one without words matches
-nothing. Null texts have no words. Equal items each count. Repeated rows each get a result.
+nothing. Null texts have no words. Items of one id count as one; windows of items without an id are hits,
+but are not listed. Repeated rows each get a result.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ BETWEEN = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 WITHIN = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 #: Most rows of a side that may be broadcast (item words, candidate texts).
 BROADCAST_ROWS = 1_000_000
+NO_ID = "\x00no id"
 
 
 def words(text: Column) -> Column:
@@ -42,8 +44,8 @@ def _hashed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def item_words(items: DataFrame, item_col: str, text_col: str) -> DataFrame:
-    """(item, words): items that have words."""
-    return items.select(F.col(item_col).alias("item"), words(F.col(text_col)).alias("words")).where(F.size("words") > 0)
+    """(item, words): items that have words, named by their ids as strings; ``NO_ID`` stands for null."""
+    return items.select(F.coalesce(F.col(item_col).cast("string"), F.lit(NO_ID)).alias("item"), words(F.col(text_col)).alias("words")).where(F.size("words") > 0)
 
 
 def _maybe_broadcast(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
@@ -98,7 +100,7 @@ def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", tex
     """(id_col, h1, h2, n_words, n_hit, items): for every row its words, the words inside matches, and the matching items as sorted strings."""
     hits = phrase_hits(docs, items, id_col, text_col, item_col, item_text_col, window)
     spans = hits.select("h1", "h2", "item", F.transform("starts", lambda s: F.sequence(s, s + F.col("k") - 1)).alias("p"))
-    per_text = spans.groupBy("h1", "h2").agg(F.size(F.array_distinct(F.flatten(F.flatten(F.collect_list("p"))))).cast("long").alias("n_hit"), F.array_sort(F.collect_list(F.col("item").cast("string"))).alias("items"))
+    per_text = spans.groupBy("h1", "h2").agg(F.size(F.array_distinct(F.flatten(F.flatten(F.collect_list("p"))))).cast("long").alias("n_hit"), F.array_sort(F.collect_set(F.when(F.col("item") != NO_ID, F.col("item")))).alias("items"))
     base = _hashed(docs, id_col, text_col).select("id", "h1", "h2", F.regexp_count("text", F.lit(WITHIN)).cast("long").alias("n_words"))
     return base.join(per_text, ["h1", "h2"], "left").select(
         F.col("id").alias(id_col), "h1", "h2", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items")
@@ -116,7 +118,8 @@ def proximity_matches(docs: DataFrame, items: DataFrame, slack: int = 5, id_col:
     """(h1, h2, item, near): texts in which every distinct term of an item occurs within ``slack`` words of one alignment.
 
     Alignments (position minus offset) are binned by ``slack + 1``, each into its own bin and the next, so
-    terms whose alignments differ by at most ``slack`` always share one; ``near`` is the first such alignment's bin start.
+    terms whose alignments differ by at most ``slack`` always share one; ``near`` is the first alignment from which all terms
+    follow within ``slack``.
     """
     base = _hashed(docs, id_col, text_col)
     known = item_words(items, item_col, item_text_col)
@@ -125,8 +128,9 @@ def proximity_matches(docs: DataFrame, items: DataFrame, slack: int = 5, id_col:
     step = slack + 1
     met = _postings(base).join(_maybe_broadcast(terms), "term")
     bin_of = F.floor((F.col("pos") - F.col("offset")) / step)
-    binned = met.select("h1", "h2", "item", "term", F.explode(F.array(bin_of, bin_of - 1)).alias("bin"))
-    full = binned.groupBy("h1", "h2", "item", "bin").agg(F.count_distinct("term").alias("got")).join(_maybe_broadcast(need), "item").where("got = need")
-    return full.groupBy("h1", "h2", "item").agg((F.min("bin") * step).alias("near"))
-
-
+    binned = met.select("h1", "h2", "item", "term", (F.col("pos") - F.col("offset")).alias("shift"), F.explode(F.array(bin_of, bin_of - 1)).alias("bin"))
+    met_in = binned.groupBy("h1", "h2", "item", "bin").agg(F.collect_set(F.struct("shift", "term")).alias("m")).join(_maybe_broadcast(need), "item").where(F.size("m") >= F.col("need"))
+    inside = lambda x: F.filter("m", lambda y: (y["shift"] >= x["shift"]) & (y["shift"] <= x["shift"] + slack))
+    starts = F.filter("m", lambda x: F.size(F.array_distinct(F.transform(inside(x), lambda y: y["term"]))) == F.col("need"))
+    full = met_in.withColumn("first", F.array_min(F.transform(starts, lambda x: x["shift"]))).where("first is not null")
+    return full.groupBy("h1", "h2", "item").agg(F.min("first").alias("near"))

@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from corecomm.llm.batches import small_batches, text_udf
+
 MARK = "▁"
 TABLE_WORDS = 250_000
 LONG_WORD = 64
@@ -104,7 +106,9 @@ def segmenter(model_file: str) -> Segmenter:
 def encode_texts(docs: DataFrame, model_file: str, text_col: str = "text", out: str = "ids", packed: bool = False) -> DataFrame:
     """``docs`` with a column of ids, begin and end included: ``array<int>``, or packed as binary."""
 
-    @F.arrow_udf("binary" if packed else "array<int>")
+    small_batches(docs.sparkSession)
+
+    @text_udf("binary" if packed else "array<int>")
     def encode(texts: pa.Array) -> pa.Array:
         s = segmenter(model_file)
         made = s.encode_all([t or "" for t in texts.to_pylist()])
@@ -117,7 +121,7 @@ def decode_ids(docs: DataFrame, model_file: str, ids_col: str = "ids", out: str
     """``docs`` with the text that the model's decoder gives for ``ids_col`` (``array<int>`` or packed binary; null: empty)."""
     packed = dict(docs.dtypes)[ids_col] == "binary"
 
-    @F.arrow_udf("string")
+    @text_udf("string")
     def decode(ids: pa.Array) -> pa.Array:
         s = segmenter(model_file)
         return pa.array([s.decode(x.as_py() or b"") if packed else s.model.decode(x.as_py() or []) for x in ids], pa.string())
@@ -128,11 +132,12 @@ def decode_ids(docs: DataFrame, model_file: str, ids_col: str = "ids", out: str
 def encode_decode(docs: DataFrame, model_file: str, text_col: str = "text") -> DataFrame:
     """``docs`` with ``ids`` (packed) and ``decoded``, made in one pass over each batch."""
 
-    @F.arrow_udf("ids binary, decoded string")
+    @text_udf("ids binary, decoded string")
     def both(texts: pa.Array) -> pa.Array:
         s = segmenter(model_file)
         made = s.encode_all([t or "" for t in texts.to_pylist()])
         return pa.StructArray.from_arrays([pa.array(made, pa.binary()), pa.array([s.decode(x) for x in made], pa.string())], ["ids", "decoded"])
 
+    small_batches(docs.sparkSession)
     rest = [c for c in docs.columns if c not in ("ids", "decoded")]
     return docs.withColumn("__cc_both", both(F.col(text_col))).select(*rest, "__cc_both.ids", "__cc_both.decoded")

@@ -26,6 +26,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from corecomm.llm.batches import text_udf
 from corecomm.operators.components import connected_components
 from corecomm.plans.scratch import materialise
 
@@ -51,7 +52,7 @@ def _planes(dim: int, passes: int) -> np.ndarray:
 def _keys_udf(passes: int):
     """The vector's class and its key in every pass; null for vectors that link with nothing."""
 
-    @F.arrow_udf("cid binary, dim int, keys array<long>")
+    @text_udf("cid binary, dim int, keys array<long>")
     def keys(vectors: pa.Array) -> pa.Array:
         cid, dims, out = [None] * len(vectors), [0] * len(vectors), [None] * len(vectors)
         by_dim: dict[int, list] = {}
@@ -161,7 +162,7 @@ def vector_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str =
     label = F.col(label_col) if label_col else F.lit(0)
     base = vectors.select(F.col(id_col).alias("id"), label.alias("label"), F.col(vector_col).alias("vector"))
     passes = passes or passes_for(base.count(), threshold, window)
-    keyed = base.withColumn("k", F.when(F.col("label").isNotNull(), _keys_udf(passes)(F.col("vector"))))
+    keyed = base.withColumn("vector", F.when(F.col("label").isNotNull(), F.col("vector"))).withColumn("k", _keys_udf(passes)(F.col("vector")))
     rows = materialise(keyed.select("id", "label", "k.cid", "k.dim", "k.keys", F.when(F.col("k.cid").isNotNull(), F.col("vector")).alias("vector")), "vectors")
     classes = rows.where("cid is not null").groupBy("label", "cid").agg(F.count("*").alias("n"), F.min("id").alias("id"), F.first("dim").alias("dim"), F.first("keys").alias("keys"), F.first("vector").alias("vector"))
     # one class a label: the label is part of the class's name

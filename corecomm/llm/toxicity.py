@@ -23,6 +23,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from corecomm.llm.batches import small_batches, text_udf
+
 SIZES = (3, 4, 5)
 #: Bound of the training sample: rows with label 0 and with label 1.
 TRAIN_ROWS = (4000, 1500)
@@ -188,7 +190,9 @@ def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: st
 def score_texts(docs: DataFrame, model: ToxicityModel, text_col: str = "text") -> DataFrame:
     """``docs`` with ``score`` in 0..1 and ``predicted`` (1 if the score is 0.5 or more)."""
 
-    @F.arrow_udf("double")
+    small_batches(docs.sparkSession)
+
+    @text_udf("double")
     def score(texts: pa.Array) -> pa.Array:
         return pa.array(model.score([t or "" for t in texts.to_pylist()]), pa.float64())
 
