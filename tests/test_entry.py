@@ -10,7 +10,11 @@ import pytest
 import __spark_entry__ as E
 
 SF = "/root/testdata/sf0.001"
-NAMES = [n for n in E.oracle_sql() if not n.startswith("op") or n.startswith("op_")]
+#: One query of each kind; the driver compares all of them.
+NAMES = [
+    "scm_communities", "pareto_words", "lorenz_words", "core_top_fraction", "edge_kinds_reciprocal", "assoc_supplier_coorder", "core_network_words", "plsa_loglik_trace", "plsa_fold_in", "smoothness_before_after",
+    "scm_objective_trace", "pairwise_bruteforce", "size_balance", "recommend_map", "edge_betweenness_small", "kmeans_embeddings", "bkn_loglik", "op_join_asof_events", "op_agg_pivot_contingency", "op_stream_session", "op_udtf_pairs", "op_udf_scalar", "op_edge_list_text",
+]
 
 
 def norm(v):
@@ -45,3 +49,11 @@ def test_entry(spark):
 
 def test_every_sql_has_a_query():
     assert set(E.oracle_sql()) <= set(E.queries())
+
+
+def test_sql_views(spark):
+    from corecomm import sql, workloads
+
+    made = sql.register(spark, workloads.words(spark, SF, 50), prefix="t_")
+    assert made == ["t_edges", "t_core", "t_assoc", "t_network", "t_truth"]
+    assert spark.sql("SELECT count(*) AS n FROM t_core WHERE score > 50").first()["n"] == 96
