@@ -27,9 +27,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from corecomm.llm.batches import small_batches, text_udf, tidy
 from corecomm.plans.scratch import is_small, materialise
 
-GRAM = 32
+#: Bytes of an anchor: shorter shared passages, which can't hold a match, then drop out at once.
+GRAM = 128
 #: Bytes of distinct units that one block of suffixes may hold.
 BLOCK_BYTES = 1_500_000
 PIECE_BYTES = 1 << 20
@@ -47,10 +49,15 @@ def _byte_table() -> np.ndarray:
 _BYTES = _byte_table()
 
 
-def gram_hashes(data: np.ndarray) -> np.ndarray:
-    """64-bit hashes of the ``GRAM`` bytes from every position."""
+def gram_of(length: int) -> int:
+    """Anchor size for matches of ``length`` bytes: a power of two, ``GRAM`` at most, that leaves windows of several grams."""
+    return min(GRAM, 1 << (length * 2 // 3).bit_length() - 1)
+
+
+def gram_hashes(data: np.ndarray, size: int) -> np.ndarray:
+    """64-bit hashes of the ``size`` bytes from every position."""
     h, span = _BYTES[data], 1
-    while span < GRAM:
+    while span < size:
         h = h[:-span] * _U(0xD1B54A32D192ED03 + 2 * span) + h[span:]
         span *= 2
     h = (h ^ (h >> _U(32))) * _U(0xBF58476D1CE4E5B9)
@@ -77,9 +84,10 @@ def units(data: np.ndarray, starts: np.ndarray, length: int) -> tuple[np.ndarray
     empty = np.empty(0, np.int64)
     if len(data) < length:
         return empty, empty, empty, empty, empty
-    gram = gram_hashes(data)
+    size = gram_of(length)
+    gram = gram_hashes(data, size)
     packed = (gram & ~_U((1 << _POS_BITS) - 1)) | np.arange(len(gram), dtype=np.uint64)
-    anchor = (sliding_min(packed, length - GRAM + 1) & _U((1 << _POS_BITS) - 1)).astype(np.int64)
+    anchor = (sliding_min(packed, length - size + 1) & _U((1 << _POS_BITS) - 1)).astype(np.int64)
     doc = np.repeat(np.arange(len(starts) - 1), np.diff(starts))[: len(anchor)]
     whole = np.arange(len(anchor)) + length <= starts[1:][doc]
     change = np.ones(len(anchor), bool)
@@ -91,7 +99,7 @@ def units(data: np.ndarray, starts: np.ndarray, length: int) -> tuple[np.ndarray
 
 
 def _units_udf(length: int):
-    @F.arrow_udf("array<struct<anchor:long,unit:long,lo:int,hi:int>>")
+    @text_udf("array<struct<anchor:long,unit:long,lo:int,hi:int>>")
     def split(texts: pa.Array) -> pa.Array:
         raw = texts.fill_null("").cast(pa.large_binary())
         ends = np.frombuffer(raw.buffers()[1], np.int64)[raw.offset : raw.offset + len(raw) + 1]
@@ -111,6 +119,7 @@ def _units_udf(length: int):
                 c.append(v)
             counts[i + 1 : j + 1] = np.bincount(doc, minlength=j - i)
             i = j
+        tidy()
         types = (np.int64, np.int64, np.int32, np.int32)
         flat = [pa.array(np.concatenate(c) if c else np.empty(0, t)) for c, t in zip(cols, types)]
         return pa.ListArray.from_arrays(pa.array(np.cumsum(counts), pa.int32()), pa.StructArray.from_arrays(flat, ["anchor", "unit", "lo", "hi"]))
@@ -207,15 +216,17 @@ def _sorter(length: int):
                 if size > BLOCK_BYTES // 3 and held[-1][0] != row[0]:
                     yield flush(held)
                     held, size = [], 0
+                    tidy()
                 held.append(row)
                 size += len(row[5]) + 1
         yield flush(held)
+        tidy()
 
     return sort
 
 
 def _cut_udf():
-    @F.arrow_udf("array<binary>")
+    @text_udf("array<binary>")
     def cut(texts: pa.Array, wants: pa.Array) -> pa.Array:
         out = []
         for t, w in zip(texts, wants):
@@ -227,7 +238,7 @@ def _cut_udf():
 
 
 def _windows_udf(length: int):
-    @F.arrow_udf("array<binary>")
+    @text_udf("array<binary>")
     def windows(parts: pa.Array) -> pa.Array:
         return pa.array([[xxhash.xxh3_128_digest(p[i : i + length]) for i in range(len(p) - length + 1)] for p in parts.to_pylist()], pa.list_(pa.binary()))
 
@@ -235,7 +246,7 @@ def _windows_udf(length: int):
 
 
 def _remove_udf():
-    @F.arrow_udf("kept binary, n_bytes long, n_removed long, n_spans long")
+    @text_udf("kept binary, n_bytes long, n_removed long, n_spans long")
     def remove(texts: pa.Array, spans: pa.Array) -> pa.Array:
         kept, size, gone, runs = [], [], [], []
         for t, sp in zip(texts, spans):
@@ -266,27 +277,29 @@ def _texts(docs: DataFrame, text_col: str) -> DataFrame:
 
 def repeated_spans(docs: DataFrame, length: int = 400, text_col: str = "text") -> DataFrame:
     """(h1, h2, a, b): byte spans, by the two hashes of the text, that strings of ``length`` bytes found elsewhere cover."""
-    if length < GRAM + 8:
-        raise ValueError(f"length must be at least {GRAM + 8}")
+    if length < 48:
+        raise ValueError("length must be at least 48 bytes")
+    small_batches(docs.sparkSession)
     texts = _texts(docs, text_col)
-    each = texts.select("h1", "h2", F.explode(_units_udf(length)(F.col("text"))).alias("u")).select("h1", "h2", "u.anchor", "u.unit", "u.lo", "u.hi")
+    each = texts.select("h1", "h2", _units_udf(length)(F.col("text")).alias("us")).select("h1", "h2", F.explode("us").alias("u")).select("h1", "h2", "u.anchor", "u.unit", "u.lo", "u.hi")
     all_units = materialise(each, "units")
     twice = all_units.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
     live = all_units.join(twice, "anchor", "left_semi")
     kinds = materialise(live.groupBy("anchor", "unit").agg(F.count("*").alias("n"), F.min(F.struct("h1", "h2", "lo", "hi")).alias("at")), "kinds")
-    settled = all_units.join(kinds.where("n > 1").select("anchor", "unit"), ["anchor", "unit"], "left_semi").select("h1", "h2", F.col("lo").alias("a"), (F.col("hi") + length).alias("b")).distinct()
+    settled = all_units.join(kinds.where("n > 1").select("anchor", "unit"), ["anchor", "unit"], "left_semi").select("h1", "h2", F.col("lo").alias("a"), (F.col("hi") + length).alias("b"))
     mixed = kinds.groupBy("anchor").agg(F.count("*").alias("kinds"), F.min("n").alias("least"), F.sum(F.col("at.hi") - F.col("at.lo") + length + 1).alias("size")).where("kinds > 1 and least = 1")
     work = materialise(kinds.join(mixed.select("anchor", "size"), "anchor").select("anchor", "n", "size", "at.h1", "at.h2", "at.lo", (F.col("at.hi") + length).alias("end")), "work")
     wants = work.groupBy("h1", "h2").agg(F.collect_list(F.struct("anchor", "n", "size", "lo", "end")).alias("wants"))
     some = work.select("h1", "h2").distinct()
     some = F.broadcast(some) if is_small(some, BROADCAST_ROWS) else some
     own = texts.join(some, ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.first("text").alias("text"))
-    parts = own.join(wants, ["h1", "h2"]).withColumn("parts", _cut_udf()(F.col("text"), F.col("wants")))
+    mine = own.join(wants, ["h1", "h2"])
+    parts = mine.withColumn("parts", _cut_udf()(F.col("text"), F.col("wants")))
     rows = parts.select("h1", "h2", F.explode(F.arrays_zip("wants", "parts")).alias("x")).select("x.wants.anchor", "x.wants.n", "h1", "h2", "x.wants.lo", F.col("x.parts").alias("part"), "x.wants.size")
     block = rows.where(F.col("size") <= BLOCK_BYTES).drop("size").repartition("anchor").sortWithinPartitions("anchor")
     spans = settled.unionByName(block.mapInArrow(_sorter(length), "h1 long, h2 long, a int, b int"))
     if work.where(F.col("size") > BLOCK_BYTES).take(1):
-        wide = rows.where(F.col("size") > BLOCK_BYTES).select("h1", "h2", "lo", "n", F.posexplode(_windows_udf(length)(F.col("part"))).alias("i", "w"))
+        wide = rows.where(F.col("size") > BLOCK_BYTES).select("h1", "h2", "lo", "n", _windows_udf(length)(F.col("part")).alias("ws")).select("h1", "h2", "lo", "n", F.posexplode("ws").alias("i", "w"))
         wide = materialise(wide, "windows")
         many = wide.groupBy("w").agg(F.count("*").alias("m")).where("m > 1").select("w")
         found = wide.where("n = 1").join(many, "w", "left_semi").select("h1", "h2", (F.col("lo") + F.col("i")).cast("int").alias("a"), (F.col("lo") + F.col("i") + length).cast("int").alias("b"))
@@ -296,9 +309,18 @@ def repeated_spans(docs: DataFrame, length: int = 400, text_col: str = "text") -
 
 def remove_repeats(docs: DataFrame, length: int = 400, text_col: str = "text") -> DataFrame:
     """``docs`` with ``kept`` (the remaining bytes), ``n_bytes``, ``n_removed`` and ``n_spans`` (maximal removed runs)."""
-    spans = repeated_spans(docs, length, text_col).groupBy(F.col("h1").alias("__cc_h1"), F.col("h2").alias("__cc_h2")).agg(F.collect_list(F.struct("a", "b")).alias("__cc_spans"))
+    spans = repeated_spans(docs, length, text_col).groupBy(F.col("h1").alias("__cc_h1"), F.col("h2").alias("__cc_h2")).agg(F.collect_set(F.struct("a", "b")).alias("__cc_spans"))
     made = ("kept", "n_bytes", "n_removed", "n_spans")
     rest = [c for c in docs.columns if c not in made]
     t = F.coalesce(F.col(text_col), F.lit(""))
-    keyed = docs.withColumns({"__cc_h1": F.xxhash64(t), "__cc_h2": F.xxhash64(F.lit(1), t)}).join(spans, ["__cc_h1", "__cc_h2"], "left")
+    keyed = docs.withColumns({"__cc_h1": F.xxhash64(t), "__cc_h2": F.xxhash64(F.lit(1), t)})
+    spans = materialise(spans, "spans")
+    touched = spans.select("__cc_h1", "__cc_h2")
+    if is_small(touched, BROADCAST_ROWS):  # texts without spans need no shuffle
+        keys = F.broadcast(touched)
+        hit = keyed.join(keys, ["__cc_h1", "__cc_h2"], "left_semi").join(spans, ["__cc_h1", "__cc_h2"])
+        free = keyed.join(keys, ["__cc_h1", "__cc_h2"], "left_anti").withColumn("__cc_spans", F.lit(None).cast(spans.schema["__cc_spans"].dataType))
+        keyed = hit.unionByName(free)
+    else:
+        keyed = keyed.join(spans, ["__cc_h1", "__cc_h2"], "left")
     return keyed.withColumn("__cc_new", _remove_udf()(F.col(text_col), F.col("__cc_spans"))).select(*rest, *(F.col(f"__cc_new.{c}").alias(c) for c in made))
