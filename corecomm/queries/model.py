@@ -172,6 +172,20 @@ def core_network_suppliers(spark, sf_dir):
     return W.suppliers(spark, sf_dir).network
 
 
+_KNN = ("nn AS MATERIALIZED (SELECT src, dst FROM (SELECT a.vec_id AS src, b.vec_id AS dst, row_number() OVER (PARTITION BY a.vec_id ORDER BY round(list_dot_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 9) DESC, b.vec_id) AS r FROM embeddings a, embeddings b WHERE a.vec_id <> b.vec_id) WHERE r <= 10)",
+        "vk AS MATERIALIZED (SELECT a.src, a.dst, CASE WHEN b.src IS NULL THEN 1.0 ELSE 11.0 END::DOUBLE AS w FROM nn a LEFT JOIN nn b ON a.src = b.dst AND a.dst = b.src)", "vc AS (SELECT dst AS actor FROM nn GROUP BY dst HAVING count(*) >= 15)")
+
+
+@query(G.with_(*_KNN, select="SELECT least(src, dst) AS src, greatest(src, dst) AS dst, sum(w) AS w FROM vk WHERE src IN (SELECT actor FROM vc) AND dst IN (SELECT actor FROM vc) GROUP BY ALL"))
+def core_network_vectors(spark, sf_dir):
+    return W.vectors(spark, sf_dir).network
+
+
+@query(G.with_(_LINKS, "lc AS (SELECT actor FROM lk GROUP BY actor HAVING count(*) > 1)", select="SELECT a.actor AS src, b.actor AS dst, count(*)::DOUBLE AS w FROM lk a JOIN lk b ON a.grp = b.grp AND a.actor < b.actor WHERE a.actor IN (SELECT actor FROM lc) AND b.actor IN (SELECT actor FROM lc) GROUP BY ALL"))
+def core_network_pages(spark, sf_dir):
+    return W.page_links(spark, sf_dir).network
+
+
 @query(G.with_(*G.W2, G.TRUTH, select="SELECT actor, grp FROM truth"))
 def truth_word_language(spark, sf_dir):
     w = W.words(spark, sf_dir, LEAST)
