@@ -8,10 +8,11 @@ values, each with minima and maxima, become bucket keys; the number of bands fol
 threshold and ``MISS``, the accepted chance that a pair just at the threshold shares no bucket.
 
 Documents with equal word sequences form one class first, so copies never meet each other. In
-every bucket each class is compared with the bucket's smallest one, on full shingle sets. Buckets whose
-classes then still lie in more than one component are finished exactly: small ones pair all classes
-across components; in larger ones pairs must also share a shingle among each set's rarest ones (a
-prefix filter, which loses no pair over the threshold). Links that pass are joined to components.
+every bucket each class is compared, on full shingle sets, with the one that sits in the largest buckets
+altogether, most likely the text that the others were copied from. Buckets whose classes then still lie
+in more than one component are finished exactly: small ones pair all classes across components; in
+larger ones pairs must also share enough of their differences from a common hub, the best connected class
+that any of them shares a bucket with (a prefix filter on differences, which loses no pair over the threshold). Links that pass are joined to components.
 
 Defined results: words are split at ASCII white space and A-Z is lower-cased. Fewer words than a
 shingle give one shingle of all words. A text without words (or null) has an empty set, links with nothing
@@ -29,13 +30,18 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from corecomm.llm.batches import small_batches, text_udf, tidy
 from corecomm.operators.components import connected_components
 from corecomm.plans.scratch import is_small, materialise
 
 BAND_ROWS = 4
 MISS = 1e-6
 #: Unresolved buckets of at most so many classes pair them directly; larger ones go through the prefix filter.
-PAIR_BUCKET = 64
+PAIR_BUCKET = 8
+#: Levels of distance from the hub that lookups are sized by; the last holds all that is farther.
+LEVELS = 24
+#: Share of a hub's members beyond which a difference counts as common and is looked up last.
+COMMON = 0.125
 #: Most ids that a broadcast may hold (under 100 MB).
 BROADCAST_IDS = 1_000_000
 _U = np.uint64
@@ -117,7 +123,7 @@ def _signed(x: np.ndarray) -> np.ndarray:
 def _signature_udf(size: int, bands: int, rows: int):
     hashes = math.ceil(bands * rows / 2)
 
-    @F.arrow_udf("cid binary, n long, bands array<long>")
+    @text_udf("cid binary, n long, bands array<long>")
     def sign(texts: pa.Array) -> pa.Array:
         s = Shingler(size)
         cid, n, keys = [], [], []
@@ -127,13 +133,15 @@ def _signature_udf(size: int, bands: int, rows: int):
             n.append(len(sh))
             cid.append(xxhash.xxh3_128_digest(b" ".join(words)) if words else None)
             keys.append(_signed(band_keys(signature(sh, hashes), bands, rows)) if len(sh) else np.empty(0, np.int64))
+        del s
+        tidy()
         return pa.StructArray.from_arrays([pa.array(cid, pa.binary()), pa.array(n, pa.int64()), pa.array(keys, pa.list_(pa.int64()))], ["cid", "n", "bands"])
 
     return sign
 
 
 def _sets_udf(size: int):
-    @F.arrow_udf("cid binary, shingles array<long>")
+    @text_udf("cid binary, shingles array<long>")
     def sets(texts: pa.Array) -> pa.Array:
         s = Shingler(size)
         cid, out = [], []
@@ -141,6 +149,8 @@ def _sets_udf(size: int):
             words = words_of(t.as_py())
             cid.append(xxhash.xxh3_128_digest(b" ".join(words)) if words else None)
             out.append(_signed(s.shingles(words)))
+        del s
+        tidy()
         return pa.StructArray.from_arrays([pa.array(cid, pa.binary()), pa.array(out, pa.list_(pa.int64()))], ["cid", "shingles"])
 
     return sets
@@ -171,14 +181,18 @@ def near_duplicates(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col
 
     Documents link if 100 * |intersection| >= ``percent`` * |union| of their shingle sets.
     """
+    small_batches(docs.sparkSession)
     bands = bands_for(percent / 100, band_rows, miss)
     sign = _signature_udf(shingle, bands, band_rows)
     signed = materialise(docs.select(F.col(id_col).alias("id"), sign(F.col(text_col)).alias("s")).select("id", "s.cid", "s.n", "s.bands"), "signatures")
-    classes = signed.where("cid is not null").groupBy("cid").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bands").alias("bands"))
-    buckets = materialise(classes.select("cid", "id", "n", F.posexplode("bands").alias("band", "key")), "bands")
-    hubs = buckets.groupBy("band", "key").agg(F.min("cid").alias("hub"), F.count("*").alias("m"), F.min(F.struct("cid", "n")).alias("h")).where("m > 1").select("band", "key", "hub", F.col("h.n").alias("hub_n"))
+    classes = materialise(signed.where("cid is not null").groupBy("cid").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
+    buckets = classes.select("cid", "id", "n", F.posexplode("bands").alias("band", "key"))
+    sizes = buckets.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1")
+    shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
+    ranked = shared.join(shared.groupBy("cid").agg(F.sum("m").alias("fame")), "cid")
+    hubs = ranked.groupBy("band", "key").agg(F.max(F.struct("fame", "cid", "n")).alias("h")).select("band", "key", F.col("h.cid").alias("hub"), F.col("h.n").alias("hub_n"), F.struct("h.fame", F.col("h.cid").alias("cid")).alias("known"))
+    met = materialise(shared.join(hubs, ["band", "key"]), "met")
     fits = 100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n")
-    met = buckets.join(hubs, ["band", "key"])
     pairs = materialise(met.where((F.col("cid") != F.col("hub")) & fits).select(F.col("hub").alias("a"), F.col("cid").alias("b")).distinct(), "pairs")
     named = classes.select("cid", "id")
     need = pairs.select(F.col("a").alias("cid")).unionByName(pairs.select(F.col("b").alias("cid"))).distinct()
@@ -187,22 +201,25 @@ def near_duplicates(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col
     member = materialise(connected_components(links), "member")
 
     # buckets with classes of more than one component
-    crowded = materialise(met.select("band", "key", "cid", "id", "n").join(member, F.col("cid") == F.col("node"), "left").select("band", "key", "cid", "id", "n", F.coalesce("component", "cid").alias("comp")), "crowded")
-    split = crowded.groupBy("band", "key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.count("*").alias("m")).where("c0 <> c1").select("band", "key", "m")
+    ref = met.groupBy("cid").agg(F.max("known").alias("known"))  # the best connected class that shares a bucket with it
+    crowded = met.drop("known").join(ref, "cid").join(member, F.col("cid") == F.col("node"), "left").select("band", "key", "cid", "id", "n", "m", "known", F.coalesce("component", "cid").alias("comp"))
+    split = crowded.groupBy("band", "key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.max("known").alias("known")).where("c0 <> c1").select("band", "key", F.col("known.cid").alias("hub"))
     split = materialise(split, "split")
     if split.take(1):
-        left = crowded.join(split, ["band", "key"])
+        left = materialise(crowded.drop("known").join(split, ["band", "key"]), "crowded")
         x = left.where(F.col("m") <= PAIR_BUCKET).select("band", "key", F.col("cid").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
         y = left.where(F.col("m") <= PAIR_BUCKET).select("band", "key", F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
         close = (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
         more = x.join(y, ["band", "key"]).where(close).select("a", "b")
-        need = left.select("cid", "id").distinct()
+        large = materialise(left.where(F.col("m") > PAIR_BUCKET).select("hub", "cid", "n", "comp").distinct(), "large")
+        refs = large.select(F.col("hub").alias("cid")).distinct().join(named, "cid")
+        need = left.select("cid", "id").unionByName(refs.select("cid", "id")).distinct()
         sets = materialise(_sets_of(docs, materialise(need, "need"), id_col, text_col, shingle), "sets")
-        large = left.where(F.col("m") > PAIR_BUCKET).select("cid", "n", "comp").distinct()
-        rare = _rare_shingles(sets, large, percent)
-        u = rare.select("shingle", F.col("cid").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
-        v = rare.select("shingle", F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
-        more = more.unionByName(u.join(v, "shingle").where(close).select("a", "b")).distinct().join(pairs, ["a", "b"], "left_anti")
+        home = refs.join(member, F.col("cid") == F.col("node"), "left").select(F.col("cid").alias("hub"), F.coalesce("component", "cid").alias("home"))
+        out = large.join(home, "hub")
+        to_hub = out.where("comp <> home").select(F.least("hub", "cid").alias("a"), F.greatest("hub", "cid").alias("b"))
+        tested = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+        more = more.unionByName(to_hub).unionByName(_by_difference(out, sets, percent)).distinct().join(tested, ["a", "b"], "left_anti")
         links = materialise(links.unionByName(_confirmed(more, sets, percent)), "links")
         member = materialise(connected_components(links), "member")
 
@@ -216,13 +233,43 @@ def near_duplicates(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col
     )
 
 
-def _rare_shingles(sets: DataFrame, large: DataFrame, percent: int) -> DataFrame:
-    """(shingle, cid, n, comp): each set's rarest shingles, of which two similar sets share one at least."""
-    each = large.join(sets, "cid").select("cid", "n", "comp", F.explode("shingles").alias("shingle"))
-    counted = each.groupBy("shingle").agg(F.count("*").alias("df"))
-    ranked = each.join(counted, "shingle").groupBy("cid", "n", "comp").agg(F.array_sort(F.collect_list(F.struct("df", "shingle"))).alias("all"))
-    prefix = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
-    return ranked.select("cid", "n", "comp", F.explode(F.slice("all", 1, prefix.cast("int"))).alias("p")).select(F.col("p.shingle").alias("shingle"), "cid", "n", "comp").where("p.df > 1")
+def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """(a, b): candidates among the members (hub, cid, n, comp, home) of each hub's buckets that lie in different components; home is the hub's.
+
+    Written against their hub h, sets are what they add to it (A) and lack of it (M), and the intersection of x and y is
+    |h| - |Mx| - |My| + |Ax & Ay| + |Mx & My|. With c = t / (1 + t) and f(x) = c |x| + |Mx| - |h| / 2, a link needs f(x) + f(y)
+    shared differences at least. One of the two lies outside the hub's component, so it misses the threshold with the hub and
+    the sum is above 0. It is enough to look up so many differences of each that fewer than that are left over, in one
+    order for all: rare additions, rare gaps, then what many members share. Members are dealt into levels of f, and how many are
+    looked up depends on the own f and the partner's level: far members need many shared differences, so few lookups.
+    """
+    own = sets.select("cid", F.col("shingles").alias("own"))
+    base = sets.select(F.col("cid").alias("hub"), F.col("shingles").alias("base"))
+    c = percent / (100 + percent)
+    half = F.size("base") / 2
+    step = F.greatest(F.lit(1.0), F.size("base") * 0.02)
+    f = c * F.col("n") + F.size("minus") - half
+    level = F.least(F.floor((f + (1 - 2 * c) * half) / step), F.lit(LEVELS - 1)).cast("int")
+    apart = (
+        members.join(own, "cid").join(base, "hub")
+        .withColumns({"plus": F.array_sort(F.array_except("own", "base")), "minus": F.array_sort(F.array_except("base", "own"))})
+        .select("hub", "cid", "n", "comp", (F.col("comp") != F.col("home")).alias("out"), "plus", "minus", f.alias("f"), level.alias("level"), step.alias("step"), (-(1 - 2 * c) * half).alias("floor"))
+    )
+    apart = materialise(apart, "apart")
+    kind = lambda name: F.transform(name, lambda v: F.struct(F.lit(name).alias("kind"), v.alias("v")))
+    needed = F.greatest(F.lit(1), F.ceil(F.col("f") + F.col("floor") + F.col("other") * F.col("step") - 1e-9))
+    looked_up = F.slice("order", F.lit(1), F.greatest(F.lit(0), F.size("order") - needed + 1).cast("int"))
+    # differences that many members share, such as the hub's own changes, come last
+    counted = apart.select("hub", F.explode(F.concat(kind("plus"), kind("minus"))).alias("d")).groupBy("hub", "d").agg(F.count("*").alias("df"))
+    often = counted.join(apart.groupBy("hub").agg(F.count("*").alias("m")), "hub").where(F.col("df") > COMMON * F.col("m")).groupBy("hub").agg(F.collect_set("d").alias("often"))
+    levels = apart.groupBy("hub").agg(F.collect_set("level").alias("all"), F.collect_set(F.when(F.col("out"), F.col("level"))).alias("outs"))
+    every = F.concat(kind("plus"), kind("minus"))
+    usual = F.coalesce(F.col("often"), F.array().cast("array<struct<kind:string,v:bigint>>"))
+    placed = apart.join(levels, "hub").join(often, "hub", "left").withColumn("order", F.concat(F.array_except(every, usual), F.array_intersect(every, usual)))
+    listed = placed.withColumn("other", F.explode("outs")).withColumn("d", F.explode(looked_up)).select("hub", F.col("other").alias("lx"), F.col("level").alias("ly"), "d.kind", "d.v", F.col("cid").alias("y"), F.col("n").alias("ny"), F.col("comp").alias("cy"))
+    asked = placed.where("out").withColumn("other", F.explode("all")).withColumn("d", F.explode(looked_up)).select("hub", F.col("level").alias("lx"), F.col("other").alias("ly"), "d.kind", "d.v", F.col("cid").alias("x"), F.col("n").alias("nx"), F.col("comp").alias("cx"))
+    close = (F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny"))
+    return asked.join(listed, ["hub", "lx", "ly", "kind", "v"]).where(close).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
 def keep_one(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -190,7 +190,7 @@ def groups_by_hand(texts, size, percent):
     return [(len(s), c, i == c) for i, (s, c) in enumerate(zip(sets, comp))]
 
 
-@pytest.mark.parametrize(("seed", "pair_bucket"), [(1, 64), (2, 0), (3, 64)])
+@pytest.mark.parametrize(("seed", "pair_bucket"), [(1, 64), (2, 0), (3, 8)])
 def test_near_duplicates_by_hand(spark, monkeypatch, seed, pair_bucket):
     monkeypatch.setattr(minmax, "PAIR_BUCKET", pair_bucket)
     texts = corpus(seed, 60)
