@@ -39,7 +39,7 @@ MISS = 1e-6
 #: Unresolved buckets of at most so many classes pair them directly; larger ones go through the prefix filter.
 PAIR_BUCKET = 8
 #: Levels of distance from the hub that lookups are sized by; the last holds all that is farther.
-LEVELS = 24
+LEVELS = 48
 #: Share of a hub's members beyond which a difference counts as common and is looked up last.
 COMMON = 0.125
 #: Most ids that a broadcast may hold (under 100 MB).
@@ -247,7 +247,7 @@ def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFra
     base = sets.select(F.col("cid").alias("hub"), F.col("shingles").alias("base"))
     c = percent / (100 + percent)
     half = F.size("base") / 2
-    step = F.greatest(F.lit(1.0), F.size("base") * 0.02)
+    step = F.greatest(F.lit(1.0), F.size("base") * 0.01)
     f = c * F.col("n") + F.size("minus") - half
     level = F.least(F.floor((f + (1 - 2 * c) * half) / step), F.lit(LEVELS - 1)).cast("int")
     apart = (
