@@ -31,11 +31,15 @@ BROADCAST_ROWS = 1_000_000
 NO_ID = "\x00no id"
 
 
+def parts(text: Column) -> Column:
+    """The words of a text, A-Z lower-cased, with an empty string before or after them where the text starts or ends with a separator."""
+    plain = F.length(text) == F.octet_length(text)
+    return F.split(F.when(plain, F.lower(text)).otherwise(F.translate(text, UPPER, LOWER)), BETWEEN)
+
+
 def words(text: Column) -> Column:
     """Array of the words of a text, A-Z lower-cased; empty for null."""
-    plain = F.length(text) == F.octet_length(text)
-    low = F.when(plain, F.lower(text)).otherwise(F.translate(text, UPPER, LOWER))
-    return F.filter(F.coalesce(F.split(low, BETWEEN), F.array().cast("array<string>")), lambda w: w != "")
+    return F.filter(F.coalesce(parts(text), F.array().cast("array<string>")), lambda w: w != "")
 
 
 def _hashed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
@@ -53,8 +57,8 @@ def _maybe_broadcast(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
 
 
 def _postings(docs: DataFrame) -> DataFrame:
-    """(h1, h2, pos, term) of every word of every text."""
-    return docs.select("h1", "h2", F.posexplode(words(F.col("text"))).alias("pos", "term"))
+    """(h1, h2, pos, term) of every word of every text; positions count ``parts``."""
+    return docs.select("h1", "h2", F.posexplode(parts(F.col("text"))).alias("pos", "term"))
 
 
 def _anchors(known: DataFrame, counts: DataFrame, window: int, each: int) -> DataFrame:
@@ -68,7 +72,7 @@ def _anchors(known: DataFrame, counts: DataFrame, window: int, each: int) -> Dat
 
 
 def phrase_hits(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 10) -> DataFrame:
-    """(h1, h2, item, starts): word positions in a text at which a whole window of the item begins, and its length ``k``.
+    """(h1, h2, item, starts): positions among a text's ``parts`` at which a whole window of the item begins, and its length ``k``.
 
     A text is named by the two hashes of ``_hashed``; each text is listed once an item.
     """
@@ -85,7 +89,7 @@ def phrase_hits(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_
     shifts = materialise(aligned.groupBy("h1", "h2", "item").agg(F.collect_set("shift").alias("shifts")), "aligned")
     some = shifts.select("h1", "h2").distinct()
     texts = base.select("h1", "h2", "text").join(_maybe_broadcast(some), ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.first("text").alias("text"))
-    both = texts.select("h1", "h2", words(F.col("text")).alias("own")).join(shifts, ["h1", "h2"]).join(_maybe_broadcast(known), "item")
+    both = texts.select("h1", "h2", parts(F.col("text")).alias("own")).join(shifts, ["h1", "h2"]).join(_maybe_broadcast(known), "item")
     k = F.least(F.lit(window), F.size("words"))
     def begins(shift: Column) -> Column:
         first = F.greatest(F.lit(0), -shift)
