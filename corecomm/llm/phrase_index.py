@@ -12,8 +12,8 @@ only after their size is checked.
 
 Defined results: words are maximal runs of ASCII letters, digits and non-ASCII characters, A-Z
 lower-cased. An item with fewer words than a window is one window; one without words matches
-nothing. Null texts have no words. Items of one id count as one; windows of items without an id are hits,
-but are not listed. Repeated rows each get a result.
+nothing. Null texts have no words. Every item row counts by its own words, and each id is listed once however many
+rows share it; windows of items without an id are hits, but are not listed. Repeated rows each get a result.
 """
 
 from __future__ import annotations
@@ -28,7 +28,6 @@ BETWEEN = r"[\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 WITHIN = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
 #: Most rows of a side that may be broadcast (item words, candidate texts).
 BROADCAST_ROWS = 1_000_000
-NO_ID = "\x00no id"
 
 
 def parts(text: Column) -> Column:
@@ -48,8 +47,10 @@ def _hashed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
 
 
 def item_words(items: DataFrame, item_col: str, text_col: str) -> DataFrame:
-    """(item, words): items that have words, named by their ids as strings; ``NO_ID`` stands for null."""
-    return items.select(F.coalesce(F.col(item_col).cast("string"), F.lit(NO_ID)).alias("item"), words(F.col(text_col)).alias("words")).where(F.size("words") > 0)
+    """(item, names, words): the distinct word sequences of items, numbered, with the ids as strings of the rows that have them; rows without an id name nothing."""
+    rows = items.select(F.col(item_col).cast("string").alias("name"), words(F.col(text_col)).alias("words")).where(F.size("words") > 0)
+    numbered = rows.groupBy("words").agg(F.collect_set("name").alias("names")).select(F.monotonically_increasing_id().alias("item"), "names", "words")
+    return materialise(numbered, "items")
 
 
 def _maybe_broadcast(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
@@ -72,12 +73,12 @@ def _anchors(known: DataFrame, counts: DataFrame, window: int, each: int) -> Dat
 
 
 def phrase_hits(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 10) -> DataFrame:
-    """(h1, h2, item, starts): positions among a text's ``parts`` at which a whole window of the item begins, and its length ``k``.
+    """(h1, h2, names, k, starts): positions among a text's ``parts`` at which a whole window of an item begins, its length ``k`` and the item's ids.
 
-    A text is named by the two hashes of ``_hashed``; each text is listed once an item.
+    A text is named by the two hashes of ``_hashed``; each text is listed once for each word sequence of ``item_words``.
     """
     base = _hashed(docs, id_col, text_col)
-    known = materialise(item_words(items, item_col, item_text_col), "items")
+    known = item_words(items, item_col, item_text_col)
     vocabulary = known.select(F.explode("words").alias("term")).distinct()
     seen = _postings(base).join(_maybe_broadcast(vocabulary), "term", "left_semi").groupBy("term").agg(F.count("*").alias("df"))
     counts = materialise(seen, "counts")
@@ -96,15 +97,15 @@ def phrase_hits(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_
         last = F.least(F.size("words"), F.size("own") - shift) - k
         at = F.when(last >= first, F.sequence(first, last)).otherwise(F.array().cast("array<int>"))
         return F.transform(F.filter(at, lambda i: F.slice("words", i + 1, k) == F.slice("own", i + shift + 1, k)), lambda i: i + shift)
-    found = both.select("h1", "h2", "item", k.alias("k"), F.array_distinct(F.flatten(F.transform("shifts", begins))).alias("starts"))
+    found = both.select("h1", "h2", "names", k.alias("k"), F.array_distinct(F.flatten(F.transform("shifts", begins))).alias("starts"))
     return found.where(F.size("starts") > 0)
 
 
 def contamination(docs: DataFrame, items: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text", window: int = 10) -> DataFrame:
     """(id_col, h1, h2, n_words, n_hit, items): for every row its words, the words inside matches, and the matching items as sorted strings."""
     hits = phrase_hits(docs, items, id_col, text_col, item_col, item_text_col, window)
-    spans = hits.select("h1", "h2", "item", F.transform("starts", lambda s: F.sequence(s, s + F.col("k") - 1)).alias("p"))
-    per_text = spans.groupBy("h1", "h2").agg(F.size(F.array_distinct(F.flatten(F.flatten(F.collect_list("p"))))).cast("long").alias("n_hit"), F.array_sort(F.collect_set(F.when(F.col("item") != NO_ID, F.col("item")))).alias("items"))
+    spans = hits.select("h1", "h2", "names", F.transform("starts", lambda s: F.sequence(s, s + F.col("k") - 1)).alias("p"))
+    per_text = spans.groupBy("h1", "h2").agg(F.size(F.array_distinct(F.flatten(F.flatten(F.collect_list("p"))))).cast("long").alias("n_hit"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("names")))).alias("items"))
     base = _hashed(docs, id_col, text_col).select("id", "h1", "h2", F.regexp_count("text", F.lit(WITHIN)).cast("long").alias("n_words"))
     return base.join(per_text, ["h1", "h2"], "left").select(
         F.col("id").alias(id_col), "h1", "h2", "n_words", F.coalesce("n_hit", F.lit(0)).cast("long").alias("n_hit"), F.coalesce("items", F.array().cast("array<string>")).alias("items")
@@ -119,7 +120,7 @@ def without_contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_i
 
 
 def proximity_matches(docs: DataFrame, items: DataFrame, slack: int = 5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
-    """(h1, h2, item, near): texts in which every distinct term of an item occurs within ``slack`` words of one alignment.
+    """(h1, h2, item, near): texts in which every distinct term of an item occurs within ``slack`` words of one alignment; ``item`` is its id as a string, or null.
 
     Alignments (position minus offset) are binned by ``slack + 1``, each into its own bin and the next, so
     terms whose alignments differ by at most ``slack`` always share one; ``near`` is the first alignment from which all terms
@@ -137,4 +138,4 @@ def proximity_matches(docs: DataFrame, items: DataFrame, slack: int = 5, id_col:
     inside = lambda x: F.filter("m", lambda y: (y["shift"] >= x["shift"]) & (y["shift"] <= x["shift"] + slack))
     starts = F.filter("m", lambda x: F.size(F.array_distinct(F.transform(inside(x), lambda y: y["term"]))) == F.col("need"))
     full = met_in.withColumn("first", F.array_min(F.transform(starts, lambda x: x["shift"]))).where("first is not null")
-    return full.groupBy("h1", "h2", "item").agg(F.min("first").alias("near"))
+    return full.join(_maybe_broadcast(known.select("item", "names")), "item").select("h1", "h2", F.explode_outer("names").alias("item"), "first").groupBy("h1", "h2", "item").agg(F.min("first").alias("near"))

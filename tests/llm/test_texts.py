@@ -129,6 +129,26 @@ def test_contamination_by_hand(spark):
     assert kept == {i for i, v in got.items() if not v[1]}
 
 
+def test_items_that_share_an_id_or_have_none(spark):
+    texts = ["e f g h", "a b c d", "x e f g h y", "e f g h a", "f g h e", "p q r s", "k l m n o", "r s t u", None]
+    for ids in ((None, None, None, None), (7, 7, 7, None), (7, 7, 8, 8)):
+        items = list(zip(ids, ("a b c d", "e f g h", "k l m n o z", "q r s t u"))) + [(9, "e f g h")]
+        bench = spark.createDataFrame(items, "item_id long, text string")
+        got = {r["doc_id"]: (r["n_words"], r["n_hit"], r["items"]) for r in phrase_index.contamination(frame(spark, texts), bench, window=4).collect()}
+        by_hand = {i: (n, hit, sorted({j for j in found if j != "None"})) for i, (n, hit, found) in hits_by_hand(texts, items, 4).items()}
+        assert got == by_hand
+        kept = {r["doc_id"] for r in phrase_index.without_contaminated(frame(spark, texts), bench, window=4).collect()}
+        assert kept == {i for i, v in by_hand.items() if not v[1]}
+
+
+def test_proximity_of_items_that_share_an_id(spark):
+    docs = frame(spark, ["red x green blue", "one two", "no"])
+    for i in (1, None):
+        bench = spark.createDataFrame([(i, "red green blue"), (i, "one two")], "item_id long, text string")
+        assert {r["item"] for r in phrase_index.proximity_matches(docs, bench, slack=2).collect()} == {i and str(i)}
+        assert phrase_index.proximity_matches(docs, bench, slack=2).count() == 2
+
+
 def test_proximity(spark):
     bench = spark.createDataFrame([(1, "red green blue")], "item_id long, text string")
     docs = frame(spark, ["red x green blue", "red green x x x x x x x x blue", "blue red green", "no", None])
