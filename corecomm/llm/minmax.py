@@ -27,7 +27,7 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from corecomm.llm.batches import small_batches, text_udf, tidy
@@ -181,10 +181,19 @@ def near_duplicates(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col
 
     Documents link if 100 * |intersection| >= ``percent`` * |union| of their shingle sets.
     """
+    done = _components(docs, percent, shingle, id_col, text_col, band_rows, miss)
+    component = F.when(F.col("cid").isNull(), F.col("id")).otherwise(F.col("component_id"))
+    return done.select(
+        F.col("id").alias(id_col), F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"), F.col("cid").alias("class_id")
+    )
+
+
+def _components(docs: DataFrame, percent: int, shingle: int, id_col: str, text_col: str, band_rows: int = BAND_ROWS, miss: float = MISS, carry: tuple[str, ...] = ()) -> DataFrame:
+    """(id, cid, n, *carry, comp, component_id): every row's class, the class that names its component, and the component's smallest id; null without words."""
     small_batches(docs.sparkSession)
     bands = bands_for(percent / 100, band_rows, miss)
     sign = _signature_udf(shingle, bands, band_rows)
-    signed = materialise(docs.select(F.col(id_col).alias("id"), sign(F.col(text_col)).alias("s")).select("id", "s.cid", "s.n", "s.bands"), "signatures")
+    signed = materialise(docs.select(F.col(id_col).alias("id"), *carry, sign(F.col(text_col)).alias("s")).select("id", *carry, "s.cid", "s.n", "s.bands"), "signatures")
     classes = materialise(signed.where("cid is not null").groupBy("cid").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
     buckets = classes.select("cid", "id", "n", F.posexplode("bands").alias("band", "key"))
     sizes = buckets.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1")
@@ -225,12 +234,8 @@ def near_duplicates(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col
 
     first = classes.select("cid", "id").join(member, F.col("cid") == F.col("node"), "left").select("cid", "id", F.coalesce("component", "cid").alias("comp"))
     least = first.groupBy("comp").agg(F.min("id").alias("component_id"))
-    of_class = first.join(least, "comp").select("cid", "component_id")
-    done = signed.select("id", "cid", "n").join(of_class, "cid", "left")
-    component = F.when(F.col("cid").isNull(), F.col("id")).otherwise(F.col("component_id"))
-    return done.select(
-        F.col("id").alias(id_col), F.col("n").alias("n_shingles"), component.alias("component_id"), F.col("id").eqNullSafe(component).alias("kept"), F.col("cid").alias("class_id")
-    )
+    of_class = first.join(least, "comp").select("cid", "comp", "component_id")
+    return signed.select("id", "cid", "n", *carry).join(of_class, "cid", "left")
 
 
 def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -273,14 +278,29 @@ def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFra
 
 
 def keep_one(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``docs`` with one row of each near-duplicate group: that of the smallest id; repeated rows of one id once."""
-    found = materialise(near_duplicates(docs, percent, shingle, id_col, text_col).select(F.col(id_col).alias("__cc_id"), F.col("kept").alias("__cc_kept"), F.col("class_id").isNull().alias("__cc_bare")), "groups")
-    gone = found.where(~F.col("__cc_kept")).select("__cc_id").distinct()
-    stay = docs.join(gone, docs[id_col].eqNullSafe(gone["__cc_id"]), "left_anti")
-    again = found.where("__cc_kept and not __cc_bare").groupBy("__cc_id").agg(F.count("*").alias("n")).where("n > 1").select("__cc_id")
-    again = materialise(again, "again")
+    """``docs`` with one row of each near-duplicate group, that of the smallest id (null after all others), and every row without words.
+
+    Rows are named by id and text, so rows that share an id, or have none, stand for themselves.
+    """
+    text = F.coalesce(F.col(text_col), F.lit(""))
+    named = docs.withColumns({"__cc_h1": F.xxhash64(text), "__cc_h2": F.xxhash64(F.lit(1), text)})
+    key = ["id", "__cc_h1", "__cc_h2"]
+    found = _components(named, percent, shingle, id_col, text_col, carry=tuple(key[1:])).where("cid is not null").groupBy("comp", *key).agg(F.count("*").alias("rows"))
+    found = materialise(found, "groups")
+    least = F.min(F.struct(F.col("id").isNull().alias("bare"), *key, "rows")).alias("x")
+    chosen = materialise(found.groupBy("comp").agg(least).select("x.id", "x.__cc_h1", "x.__cc_h2", "x.rows"), "chosen")
+
+    def same(a: DataFrame, b: DataFrame, id_of: str) -> Column:
+        return a[id_of].eqNullSafe(b["__cc_id"]) & (a["__cc_h1"] == b["__cc_k1"]) & (a["__cc_h2"] == b["__cc_k2"])
+
+    def keys_of(df: DataFrame) -> DataFrame:
+        return df.select(F.col("id").alias("__cc_id"), F.col("__cc_h1").alias("__cc_k1"), F.col("__cc_h2").alias("__cc_k2"))
+
+    kept = keys_of(chosen)
+    gone = keys_of(found.join(kept, same(found, kept, "id"), "left_anti"))
+    stay = named.join(gone, same(named, gone, id_col), "left_anti")
+    again = keys_of(chosen.where("rows > 1"))
     if not again.take(1):
-        return stay
-    once = stay.join(again, stay[id_col].eqNullSafe(again["__cc_id"]), "left_semi")
-    rest = stay.join(again, stay[id_col].eqNullSafe(again["__cc_id"]), "left_anti")
-    return rest.unionByName(once.dropDuplicates([id_col]))
+        return stay.select(*docs.columns)
+    once = stay.join(again, same(stay, again, id_col), "left_semi").dropDuplicates([id_col, "__cc_h1", "__cc_h2"])
+    return stay.join(again, same(stay, again, id_col), "left_anti").unionByName(once).select(*docs.columns)

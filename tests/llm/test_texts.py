@@ -223,6 +223,14 @@ def test_keep_one(spark):
     assert sorted(r[0] for r in minmax.keep_one(docs).collect()) == [1, 3, 3, 4]
 
 
+def test_keep_one_decides_by_row(spark):
+    long = "m n o p q r s t u v w x y z a b c d e f g h"
+    rows = [(1, long), (None, long), (None, "one text of its own"), (None, "another text, too"), (5, "five first words here now"), (5, "five again but other words"), (6, "five first words here now"), (None, "twice here"), (None, "twice here"), (None, None), (None, "")]
+    got = minmax.keep_one(spark.createDataFrame(rows, DOCS)).collect()
+    want = [(1, long), (None, "one text of its own"), (None, "another text, too"), (5, "five first words here now"), (5, "five again but other words"), (None, "twice here"), (None, None), (None, "")]
+    assert Counter(tuple(r) for r in got) == Counter(want)
+
+
 def test_minmax_signature_estimates_similarity():
     rng = np.random.default_rng(0)
     common, own = rng.integers(0, 2**62, 400).astype(np.uint64), rng.integers(0, 2**62, (2, 100)).astype(np.uint64)
