@@ -18,12 +18,12 @@ from corecomm.queries.model import QUERIES as _MODEL
 from corecomm.queries.model import SQL as _SQL
 from corecomm.queries.model import ROUNDS, SEED, T, X, Z, plsa_of, query, r6, scm_of, word_model
 
-#: The small graph for path counts: core words with the most predecessors.
+#: The small graph on which SQL checks the path counts: core words with the most predecessors.
 TOP = 40
 
 
 def _small_net(w: W.Workload):
-    """The core network among the ``TOP`` highest core words, reciprocal ties only: the top of a ranking, as the path counts need."""
+    """The core network among the ``TOP`` highest core words, reciprocal ties only: as much as SQL over all pairs can check."""
     top = w.core.orderBy(F.desc("score"), "actor").limit(TOP).select("actor")
     inner = F.broadcast(top)
     e = w.network.where("w >= 22").join(inner, F.col("src") == inner["actor"], "left_semi").join(inner, F.col("dst") == inner["actor"], "left_semi")
@@ -50,9 +50,33 @@ def ng_first_cut(spark, sf_dir):
     return r6(GN.first_cut(_small_net(word_model(spark, sf_dir))), "score")
 
 
+def _core_net(w: W.Workload):
+    """The whole core network: every core word that has ties, weak ties included."""
+    return materialise(w.network.select("src", "dst", "w"), "core-net")
+
+
+@query()
+def edge_betweenness_core(spark, sf_dir):
+    return r6(GN.edge_betweenness(_core_net(word_model(spark, sf_dir))), "score")
+
+
+@query()
+def ng_first_cut_core(spark, sf_dir):
+    return r6(GN.first_cut(_core_net(word_model(spark, sf_dir))), "score")
+
+
+@query()
+def betweenness_edge_class_core(spark, sf_dir):
+    """As ``betweenness_edge_class``, over all core edges; the upper half of the core by score are the classed ends."""
+    w = word_model(spark, sf_dir)
+    upper = w.core.orderBy(F.desc("score"), "actor").limit(w.core.count() // 2)
+    scores = GN.edge_betweenness(_core_net(w)).withColumn("score", F.round("score", 9))
+    return r6(GN.betweenness_by_edge_class(scores, upper), "mean_score", "mean_rank")
+
+
 @query()
 def ng_partition(spark, sf_dir):
-    return GN.newman_girvan(_small_net(word_model(spark, sf_dir)), T, max_removals=60)[0]
+    return GN.newman_girvan(_core_net(word_model(spark, sf_dir)), T)[0]
 
 
 @query(G.with_(*_SMALL, _PATHS, "hi AS (SELECT actor FROM top ORDER BY actor LIMIT 20)",
@@ -174,7 +198,7 @@ def pairwise_scores_all(spark, sf_dir):
 
 @query()
 def method_comparison(spark, sf_dir):
-    """Precision, recall, F1, seconds and community sizes of each method after 20 rounds at most; division by betweenness runs on the small graph alone."""
+    """Precision, recall, F1, seconds and community sizes of each method after 20 rounds at most; all divide the whole core network."""
     w = word_model(spark, sf_dir)
     truth = materialise(w.truth, "truth")
     rows = []
@@ -183,10 +207,10 @@ def method_comparison(spark, sf_dir):
         sizes = [x["size"] for x in E.community_sizes(d, T).orderBy("community").collect()]
         rows.append((name, p, r, f, seconds, sizes))
     start = time.perf_counter()
-    d, cuts = GN.newman_girvan(_small_net(w), T, max_removals=60)
-    p, r, f = E.pairwise_scores(d, truth.join(d.select("actor"), "actor", "left_semi")).first()
+    d, cuts = GN.newman_girvan(_core_net(w), T)
+    p, r, f = E.pairwise_scores(d, truth).first()
     sizes = [x[1] for x in d.groupBy("community").count().orderBy("community").collect()]
-    rows.append((f"edge betweenness, {TOP} words, {len(cuts)} cuts", p, r, f, time.perf_counter() - start, sizes))
+    rows.append((f"edge betweenness, {len(cuts)} cuts", p, r, f, time.perf_counter() - start, sizes))
     return spark.createDataFrame(rows, "method string, precision double, recall double, f1 double, seconds double, sizes array<long>")
 
 
