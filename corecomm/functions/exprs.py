@@ -20,12 +20,13 @@ def total(cols: Sequence[Column | str]) -> Column:
 def tokens(text: Column | str) -> Column:
     """Array of the lower-case letter runs of a text; empty for null."""
     text = F.col(text) if isinstance(text, str) else text
-    return F.regexp_extract_all(F.lower(F.coalesce(text, F.lit(""))), F.lit(r"(\p{L}+)"), 1)
+    return F.filter(F.split(F.lower(F.coalesce(text, F.lit(""))), r"\P{L}+"), lambda w: w != "")
 
 
-def hash_unit(role: str, key: Column | str, z: int, seed: int) -> Column:
+def hash_unit(role: str, key: Column | str, z: int, seed: int | Column) -> Column:
     """A value in (0, 1] in steps of a thousandth, from the md5 of role, key, community and seed."""
-    digest = F.md5(F.concat_ws("|", F.lit(role), F.col(key) if isinstance(key, str) else key, F.lit(str(z)), F.lit(str(seed))).cast("binary"))
+    seed = seed.cast("string") if isinstance(seed, Column) else F.lit(str(seed))
+    digest = F.md5(F.concat_ws("|", F.lit(role), F.col(key) if isinstance(key, str) else key, F.lit(str(z)), seed).cast("binary"))
     return (1 + F.conv(F.substring(digest, 1, 8), 16, 10).cast("bigint") % 1000) / F.lit(1000.0)
 
 

@@ -18,22 +18,38 @@ def maybe_broadcast(df: DataFrame, rows: int = BROADCAST_CORE) -> DataFrame:
     return F.broadcast(df) if is_small(df, rows) else df
 
 
-def next_word_edges(docs: DataFrame, words: Column, doc: str = "doc_id") -> DataFrame:
-    """(src, dst, times): how often one word directly follows another within a document; a word after itself is left out."""
-    pair = F.explode(F.arrays_zip(F.slice(words, F.lit(1), F.greatest(F.size(words) - 1, F.lit(0))).alias("a"), F.slice(words, F.lit(2), F.greatest(F.size(words) - 1, F.lit(0))).alias("b")))
-    flat = docs.select(pair.alias("p")).select(F.col("p.a").alias("src"), F.col("p.b").alias("dst")).where("src <> dst")
-    return flat.groupBy("src", "dst").agg(F.count("*").alias("times"))
+def next_words(docs: DataFrame, words: Column) -> DataFrame:
+    """(src, dst): every word and the word that directly follows it within a document; a word after itself is left out."""
+    held = docs.select(words.alias("w")).select("w", F.greatest(F.size("w") - 1, F.lit(0)).alias("n"))
+    pair = F.explode(F.arrays_zip(F.slice("w", F.lit(1), F.col("n")).alias("a"), F.slice("w", F.lit(2), F.col("n")).alias("b")))
+    return held.select(pair.alias("p")).select(F.col("p.a").alias("src"), F.col("p.b").alias("dst")).where("src <> dst")
 
 
-def classify_reciprocal(edges: DataFrame) -> DataFrame:
-    """(src, dst, kind): an edge with its reverse also present is strong, another weak. Self-edges are left out.
+def next_word_edges(docs: DataFrame, words: Column) -> DataFrame:
+    """(src, dst, times): how often one word directly follows another within a document."""
+    return next_words(docs, words).groupBy("src", "dst").agg(F.count("*").alias("times"))
+
 
-    Both directions of a pair meet in one group, so the table is shuffled once and never joined with itself.
+def reciprocal_pairs(edges: DataFrame) -> DataFrame:
+    """(a, b, up, down) with a < b: how often the edge occurs from a to b and from b to a. Self-edges are left out.
+
+    Both directions of a pair meet in one group, so edges are counted, made distinct and classified in one shuffle.
     """
-    pair = edges.where("src <> dst").groupBy(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).agg(F.max(F.col("src") < F.col("dst")).alias("up"), F.max(F.col("src") > F.col("dst")).alias("down"))
-    kind = F.when(F.col("up") & F.col("down"), "strong").otherwise("weak")
-    ways = F.filter(F.array(F.when(F.col("up"), F.struct(F.col("a").alias("src"), F.col("b").alias("dst"))), F.when(F.col("down"), F.struct(F.col("b").alias("src"), F.col("a").alias("dst")))), lambda e: e.isNotNull())
-    return pair.select(kind.alias("kind"), F.explode(ways).alias("e")).select("e.src", "e.dst", "kind")
+    up = (F.col("src") < F.col("dst")).cast("bigint")
+    pair = edges.where("src <> dst").select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b"), up.alias("up"))
+    return pair.groupBy("a", "b").agg(F.sum("up").alias("up"), (F.count("*") - F.sum("up")).alias("down"))
+
+
+def edges_of_pairs(pairs: DataFrame) -> DataFrame:
+    """(src, dst, kind) of both directions that occur; an edge whose reverse is present is strong, another weak."""
+    kind = F.when((F.col("up") > 0) & (F.col("down") > 0), "strong").otherwise("weak")
+    ways = F.filter(F.array(F.when(F.col("up") > 0, F.struct(F.col("a").alias("src"), F.col("b").alias("dst"))), F.when(F.col("down") > 0, F.struct(F.col("b").alias("src"), F.col("a").alias("dst")))), lambda e: e.isNotNull())
+    return pairs.select(kind.alias("kind"), F.explode(ways).alias("e")).select("e.src", "e.dst", "kind")
+
+
+def classify_reciprocal(edges: DataFrame) -> DataFrame:
+    """(src, dst, kind): an edge with its reverse also present is strong, another weak. Self-edges are left out."""
+    return edges_of_pairs(reciprocal_pairs(edges))
 
 
 def weight_edges(edges: DataFrame, weights: dict[str, float] = WEIGHTS) -> DataFrame:

@@ -15,7 +15,7 @@ from pyspark.sql import functions as F
 
 from corecomm.functions.exprs import total, zcols
 from corecomm.operators.network import both_ways, maybe_broadcast
-from corecomm.plans.plsa import Model, em, loglik
+from corecomm.plans.plsa import Model, em, loglik, phi_from_psi
 from corecomm.plans.scratch import discard, materialise
 
 
@@ -54,33 +54,58 @@ def criterion(loglik_value: float, penalty: float, x: float, scale: str = "raw",
 
 @dataclass
 class Objective:
-    """Any likelihood and any regulariser, each a function of a model that gives a number, balanced by ``x``."""
+    """Any statistical part and any regulariser, balanced by ``x``; the fit accepts or refuses walks by it.
 
-    likelihood: Callable[[Model], float]
-    regulariser: Callable[[Model], float]
+    ``likelihood(phi, counts)`` is the part of the complete likelihood that a change of the membership moves,
+    ``regulariser(psi)`` what makes the maps smooth. Documents' parameters stay as they are during an M-step's walks,
+    so their part of the complete likelihood is the same on both sides of every comparison and is left out here;
+    the multiplier terms vanish where all distributions sum to 1.
+    """
+
+    likelihood: Callable[[DataFrame, DataFrame], float]
+    regulariser: Callable[[DataFrame], float]
     x: float
+    t: int
+
+    def __call__(self, psi: DataFrame, counts: DataFrame) -> float:
+        return criterion(self.likelihood(phi_from_psi(psi, counts, self.t), counts), self.regulariser(psi), self.x)
+
+
+def actor_likelihood(phi: DataFrame, counts: DataFrame, t: int) -> float:
+    """The actors' part of the complete likelihood: expected counts times the log of their probabilities; minus infinity if an expected actor is impossible."""
+    z = zcols(t)
+    met = counts.join(maybe_broadcast(phi.select("actor", *[F.col(c).alias(f"p_{c}") for c in z])), "actor")
+    term = lambda c: F.when(F.col(c) <= 0, 0.0).when(F.col(f"p_{c}") > 0, F.col(c) * F.ln(f"p_{c}")).otherwise(float("-inf"))
+    return met.agg(F.coalesce(F.sum(total([term(c) for c in z])), F.lit(0.0))).first()[0]
 
-    def __call__(self, model: Model) -> float:
-        return criterion(self.likelihood(model), self.regulariser(model), self.x)
 
+def plsa_objective(edges: DataFrame, x: float, t: int, weighted: bool = False) -> Objective:
+    """The objective in use: the topic model's complete likelihood and the squared differences over the core network."""
+    return Objective(lambda phi, counts: actor_likelihood(phi, counts, t), lambda psi: smoothness_penalty(edges, psi, t, weighted).first()["penalty"], x, t)
 
-def regularised_q(q: float, penalty: float, x: float) -> float:
-    """The complete objective; the multiplier terms vanish where all distributions sum to 1."""
-    return criterion(q, penalty, x)
+
+def label_disagreement(edges: DataFrame, psi: DataFrame, t: int) -> float:
+    """Another regulariser: the weight of edges whose ends differ, by total variation of their memberships."""
+    z = zcols(t)
+    a, b = (maybe_broadcast(psi.select(F.col("actor").alias(e), *[F.col(c).alias(f"{e}_{c}") for c in z])) for e in ("src", "dst"))
+    gap = total([F.abs(F.col(f"src_{c}") - F.col(f"dst_{c}")) for c in z]) / 2
+    return edges.join(a, "src").join(b, "dst").agg(F.coalesce(F.sum(gap * F.col("w")), F.lit(0.0))).first()[0]
 
 
-def smooth(psi: DataFrame, edges: DataFrame, x: float, t: int, walk_steps: int = 1, direction: str = "both", accept: str = "always") -> tuple[DataFrame, int]:
-    """``walk_steps`` walks, or with ``accept='descent'`` as many up to that as lower the penalty; and how many were made."""
+def smooth(psi: DataFrame, edges: DataFrame, x: float, t: int, walk_steps: int = 1, direction: str = "both", value: Callable[[DataFrame], float] | None = None) -> tuple[DataFrame, int]:
+    """``walk_steps`` walks, or with ``value`` as many up to that as lower it; and how many were made."""
     now, made = psi, 0
-    best = smoothness_penalty(edges, now, t, True).first()["penalty"] if accept == "descent" else None
+    best = value(now) if value else None
     for _ in range(walk_steps):
         after = materialise(walk_step(now, edges, x, t, direction), "psi")
-        if best is not None:
-            value = smoothness_penalty(edges, after, t, True).first()["penalty"]
-            if value >= best:
+        if value:
+            got = value(after)
+            if not got < best:
                 discard(after)
                 break
-            best = value
+            best = got
+        if made:
+            discard(now)
         now, made = after, made + 1
     return now, made
 
@@ -119,29 +144,38 @@ def newton_psi(counts: DataFrame, psi: DataFrame, edges: DataFrame, x: float, t:
     return solved.select("actor", *[(damping * F.col(k) + (1 - damping) * F.col("p")[i] / sum_p).alias(k) for i, k in enumerate(z)])
 
 
-def fit_scm(assoc: DataFrame, edges: DataFrame, t: int, x: float, max_iter: int = 50, walk_steps: int = 1, accept: str = "always", m_step: str = "walk", scale: str = "raw", direction: str = "both", tol: float = 1e-5, seed: int = 0, init=None, trace: bool = True) -> Model:
+def fit_scm(assoc: DataFrame, edges: DataFrame, t: int, x: float, max_iter: int = 50, walk_steps: int = 1, accept: str = "always", m_step: str = "walk", scale: str = "raw", direction: str = "both", tol: float = 1e-5, seed: int = 0, init=None, trace: bool = True, objective: Callable[[DataFrame], Objective] | None = None, prior: tuple[float, float] = (0.0, 0.0)) -> Model:
     """Topic model with every M-step followed by ``walk_steps`` walks (or Newton sweeps) over the core network.
 
-    ``x = 1`` leaves the topic model as it is.
+    ``accept='always'`` makes all of them, ``'objective'`` only those that lower the regularised complete objective
+    (of ``objective(edges)``, if given, in place of the usual one), ``'penalty'`` only those that lower the weighted
+    penalty. ``prior`` puts latent Dirichlet allocation in the topic model's place. ``x = 1`` leaves the model as it is.
     """
     edges = materialise(edges.select("src", "dst", F.col("w").cast("double").alias("w")), "core-edges")
+    goal = objective(edges) if objective else plsa_objective(edges, x, t)
     walks = []
 
     def smoother(psi: DataFrame, counts: DataFrame) -> DataFrame:
         if m_step == "newton":
-            for _ in range(walk_steps):
-                psi = materialise(newton_psi(counts, psi, edges, x, t), "psi")
+            for i in range(walk_steps):
+                after = materialise(newton_psi(counts, psi, edges, x, t), "psi")
+                if i:
+                    discard(psi)
+                psi = after
             walks.append(walk_steps)
             return psi
-        out, made = smooth(psi, edges, x, t, walk_steps, direction, accept)
+        value = {"always": None, "penalty": lambda p: smoothness_penalty(edges, p, t, True).first()["penalty"], "objective": lambda p: goal(p, counts)}[accept]
+        out, made = smooth(psi, edges, x, t, walk_steps, direction, value)
         walks.append(made)
         return out
 
     def observe(i: int, ll: float, tokens: float, psi: DataFrame) -> dict:
         penalty, n = smoothness_penalty(edges, psi, t).first()
-        return {"penalty": penalty, "objective": criterion(ll, penalty, x, scale, tokens, n), "accepted_walks": walks[-1] if walks else 0}
+        return {"penalty": penalty, "objective": criterion(ll, penalty, x, scale, tokens, n), "accepted_walks": walks[i - 1] if walks else 0}
 
-    return em(assoc, t, max_iter, tol, seed, init, None if x == 1 else smoother, observe if trace or tol else None)
+    model = em(assoc, t, max_iter, tol, seed, init, None if x == 1 else smoother, observe if trace or tol else None, prior)
+    discard(edges)
+    return model
 
 
 def objective_of(assoc: DataFrame, edges: DataFrame, model: Model, x: float, scale: str = "raw") -> dict:

@@ -10,7 +10,7 @@ from corecomm import workloads as W
 from corecomm.functions.exprs import tokens
 from corecomm.plans.scratch import materialise, new_path
 from corecomm.queries import sqlgen as G
-from corecomm.queries.model import LEAST, Z, plsa_of, query, r6, word_model
+from corecomm.queries.model import Z, plsa_of, query, r6, word_model
 from corecomm.sources import io
 from corecomm.streaming import live
 
@@ -64,7 +64,7 @@ def op_join_semi_core(spark, sf_dir):
 @query(G.with_(*G.W2, select="SELECT DISTINCT src AS actor FROM we WHERE src NOT IN (SELECT src FROM we WHERE dst IN (SELECT actor FROM core))"))
 def op_join_anti_isolated(spark, sf_dir):
     """Words that no core word ever follows."""
-    w = W.words(spark, sf_dir, LEAST)
+    w = W.words(spark, sf_dir)
     tied = w.edges.join(w.core.select(F.col("actor").alias("dst")), "dst", "left_semi").select("src").distinct()
     return w.edges.select(F.col("src").alias("actor")).distinct().join(tied, F.col("actor") == tied["src"], "left_anti")
 
@@ -377,7 +377,7 @@ def op_sink_roundtrip(spark, sf_dir):
 def op_edge_list_text(spark, sf_dir):
     """The core network written as a text edge list and read again."""
     path = new_path(spark, "edges")
-    W.words(spark, sf_dir, LEAST).network.write.option("sep", "\t").csv(path)
+    W.words(spark, sf_dir).network.write.option("sep", "\t").csv(path)
     return io.read_edges(spark, path, key="string")
 
 

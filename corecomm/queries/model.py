@@ -21,7 +21,7 @@ from corecomm.queries import sqlgen as G
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
-T, SEED, ROUNDS, X, LEAST = G.T, G.SEED, G.ROUNDS, G.X, G.LEAST
+T, SEED, ROUNDS, X = G.T, G.SEED, G.ROUNDS, G.X
 Z = zcols(T)
 
 
@@ -40,9 +40,7 @@ def r6(df: DataFrame, *cols: str) -> DataFrame:
 
 
 def word_model(spark: SparkSession, sf_dir: str) -> W.Workload:
-    w = W.words(spark, sf_dir, LEAST)
-    w.core, w.assoc, w.network = (materialise(df, tag) for df, tag in ((w.core, "core"), (w.assoc, "assoc"), (w.network, "net")))
-    return w
+    return W.words(spark, sf_dir)
 
 
 def plsa_of(w: W.Workload, rounds: int = ROUNDS) -> P.Model:
@@ -88,7 +86,7 @@ def lorenz_words(spark, sf_dir):
 
 @query(G.with_(G.TOK, G.WORD_EDGES, G.CORE, select="SELECT actor, score FROM core"))
 def core_words_indegree(spark, sf_dir):
-    return C.core_by_in_degree(W.word_edges(spark, sf_dir), LEAST)
+    return C.core_by_in_degree(W.word_edges(spark, sf_dir), W.word_threshold(spark, sf_dir), distinct=False)
 
 
 @query(G.with_(_VOLUME, select="SELECT actor, s AS score FROM vol WHERE s >= 590"))
@@ -103,7 +101,7 @@ def core_top_fraction(spark, sf_dir):
 
 @query(G.with_(G.TOK, G.WORD_EDGES, G.CORE, select="SELECT actor, CAST(row_number() OVER (ORDER BY score DESC, actor) - 1 AS INT) AS idx FROM core"))
 def core_map_words(spark, sf_dir):
-    return C.core_map(C.core_by_in_degree(W.word_edges(spark, sf_dir), LEAST))
+    return C.core_map(C.core_by_in_degree(W.word_edges(spark, sf_dir), W.word_threshold(spark, sf_dir), distinct=False))
 
 
 @query(G.with_(G.TOK, G.WORD_EDGES, G.KINDS, select="SELECT src, dst, kind, w FROM kinds"))
@@ -113,12 +111,12 @@ def edge_kinds_reciprocal(spark, sf_dir):
 
 @query(G.with_(G.TOK, G.WORD_EDGES, G.KINDS, G.CORE, select="SELECT src AS doc, dst AS actor, sum(w) AS n FROM kinds WHERE dst IN (SELECT actor FROM core) GROUP BY ALL"))
 def assoc_word_neighbours_weighted(spark, sf_dir):
-    return W.words(spark, sf_dir, LEAST, docs="neighbours").assoc
+    return W.words(spark, sf_dir, docs="neighbours").assoc
 
 
 @query(G.with_(*G.W2, select="SELECT doc, actor, n FROM dw"))
 def assoc_doc_words(spark, sf_dir):
-    return W.words(spark, sf_dir, LEAST).assoc.select("doc", "actor", "n")
+    return W.words(spark, sf_dir).assoc.select("doc", "actor", "n")
 
 
 _MEM = "mem AS (SELECT DISTINCT l_orderkey AS grp, l_suppkey AS actor FROM lineitem)"
@@ -158,12 +156,12 @@ def assoc_conversation_words(spark, sf_dir):
 
 @query(G.with_(*G.W2, select="SELECT src, dst, w FROM net"))
 def core_network_words(spark, sf_dir):
-    return W.words(spark, sf_dir, LEAST).network
+    return W.words(spark, sf_dir).network
 
 
 @query(G.with_(G.TOK, G.WORD_EDGES, G.KINDS, G.CORE, select="SELECT src, dst, sum(w) AS w FROM kinds WHERE src IN (SELECT actor FROM core) AND dst IN (SELECT actor FROM core) GROUP BY ALL"))
 def core_network_words_directed(spark, sf_dir):
-    w = W.words(spark, sf_dir, LEAST)
+    w = W.words(spark, sf_dir)
     return N.core_network(w.edges, w.core, directed=True)
 
 
@@ -188,7 +186,7 @@ def core_network_pages(spark, sf_dir):
 
 @query(G.with_(*G.W2, G.TRUTH, select="SELECT actor, grp FROM truth"))
 def truth_word_language(spark, sf_dir):
-    w = W.words(spark, sf_dir, LEAST)
+    w = W.words(spark, sf_dir)
     return w.truth
 
 
@@ -249,12 +247,12 @@ def plsa_simplex_check(spark, sf_dir):
     return P.check_simplex(plsa_of(word_model(spark, sf_dir)))
 
 
-def _fold_sql() -> str:
+def _fold_sql(seed: int = SEED) -> str:
     even, out = "ev AS MATERIALIZED (SELECT * FROM dw WHERE doc % 2 = 0)", []
     odd = "od AS MATERIALIZED (SELECT * FROM dw WHERE doc % 2 = 1 AND actor IN (SELECT actor FROM phi3))"
     for r in (1, 2):
         out += [G.e_step(f"fr{r}", "od", f"theta_f{r - 1}", "phi3"), G.counts(f"fc{r}", f"fr{r}", "doc"), G.rows(f"theta_f{r}", f"fc{r}", "doc")]
-    return G.with_(*G.W2, even, G.em("ev"), odd, G.start("od", name="_f"), *out, select=f"SELECT doc, {G.rounded(Z)} FROM theta_f2")
+    return G.with_(*G.W2, even, G.em("ev", seed=seed), odd, G.start("od", name="_f", seed=seed), *out, select=f"SELECT doc, {G.rounded(Z)} FROM theta_f2")
 
 
 @query(_fold_sql())
@@ -265,18 +263,33 @@ def plsa_fold_in(spark, sf_dir):
     return r6(P.fold_in(w.assoc.where("doc % 2 = 1"), m.phi, T, 2, SEED), *Z)
 
 
-@query()
+RESTARTS = (1, 2, 3)
+_RUNS = (*(G.em("dw", name=f"_r{i}_", seed=i) for i in RESTARTS), "ls AS (" + " UNION ALL ".join(f"SELECT {i} AS seed, {G.loglik('dw', f'theta_r{i}_{ROUNDS}', f'phi_r{i}_{ROUNDS}')} AS ll" for i in RESTARTS) + ")",
+         "every AS (" + " UNION ALL ".join(f"SELECT {i} AS seed, * FROM {G.assignment(f'psi_r{i}_{ROUNDS}')}" for i in RESTARTS) + ")")
+
+
+@query(G.with_(*G.W2, *_RUNS, select="SELECT actor, community, round(confidence, 6) AS confidence FROM every WHERE seed = (SELECT arg_max(seed, ll) FROM ls)"))
 def plsa_best_of_restarts(spark, sf_dir):
-    m = P.fit_best(word_model(spark, sf_dir).assoc, T, (1, 2, 3), max_iter=8, tol=0.0)
+    m = P.fit_best(word_model(spark, sf_dir).assoc, T, RESTARTS, ROUNDS)
     return r6(M.assign(m.psi, T), "confidence")
 
 
-@query()
+_UNIT = "(('0x' || substr(md5(concat_ws('|', 's', CAST(doc AS VARCHAR), CAST(i AS VARCHAR), '3')), {at}, 8))::BIGINT + 0.5) / 4294967296.0::DOUBLE"
+_DRAWN = (
+    f"dr AS MATERIALIZED (SELECT t.doc, {G.z('t.z{z}')}, {_UNIT.format(at=1)} AS u, {_UNIT.format(at=9)} AS v FROM (SELECT doc, unnest(range(1, CAST(sum(n) AS BIGINT) + 1)) AS i FROM dw GROUP BY doc) JOIN theta{ROUNDS} t USING (doc))",
+    "pk AS MATERIALIZED (SELECT doc, v, CASE " + " ".join(f"WHEN u < {' + '.join(f'z{j}' for j in range(i + 1))} THEN {i}" for i in range(T - 1)) + f" ELSE {T - 1} END AS z FROM dr)",
+    "cu AS (SELECT z, actor, p, sum(p) OVER (PARTITION BY z ORDER BY actor) AS hi FROM (" + " UNION ALL ".join(f"SELECT {i} AS z, actor, z{i} AS p FROM phi{ROUNDS}" for i in range(T)) + ") WHERE p > 0)",
+    "cd AS MATERIALIZED (SELECT z, actor, (hi - p) / max(hi) OVER (PARTITION BY z) AS lo, hi / max(hi) OVER (PARTITION BY z) AS hi FROM cu)",
+)
+
+
+@query(G.with_(*G.W2, G.em("dw"), *_DRAWN, select="SELECT doc, actor, count(*)::DOUBLE AS n FROM pk JOIN cd ON pk.z = cd.z AND v >= lo AND v < hi GROUP BY ALL"))
 def plsa_sampled_documents(spark, sf_dir):
+    """Documents of the same lengths drawn from the fitted model."""
     w = word_model(spark, sf_dir)
     m = plsa_of(w)
     lengths = w.assoc.groupBy("doc").agg(F.sum("n").alias("len"))
-    return P.sample_documents(m, lengths, seed=3).groupBy("doc").agg(F.sum("n").alias("n"))
+    return P.sample_documents(m, lengths, seed=3)
 
 
 # --- smoothing
@@ -351,32 +364,62 @@ def scm_x0(spark, sf_dir):
     return r6(scm_of(word_model(spark, sf_dir), 0).psi, *Z)
 
 
-SWEEP = (0, 0.1, 0.5, 0.9, 1)
+SWEEP = (0, 0.1, 0.3, 0.5, 0.7, 0.9, 1)
+_SIZES = "[(SELECT count(*) FROM {a} WHERE community = 0)" + "".join(f", (SELECT count(*) FROM {{a}} WHERE community = {i})" for i in range(1, T)) + "]"
 
 
 def _sweep_sql() -> str:
     parts, sel = [], []
     for i, x in enumerate(SWEEP):
-        parts.append(G.em("dw", 2, x=x, name=f"_{i}_"))
-        sel.append(f"SELECT {float(x)}::DOUBLE AS x, * FROM ({G.scores(G.assignment(f'psi_{i}_2'))})")
+        parts += [G.em("dw", 2, x=x, name=f"_{i}_"), f"as_{i} AS MATERIALIZED (SELECT * FROM {G.assignment(f'psi_{i}_2')})"]
+        sel.append(f"SELECT {float(x)}::DOUBLE AS x, *, array_to_string({_SIZES.format(a=f'as_{i}')}, ',') AS sizes, round({G.loglik('dw', f'theta_{i}_2', f'phi_{i}_2')}, 4) AS loglik, round({G.penalty('net', f'psi_{i}_2')}, 6) AS penalty FROM ({G.scores(f'as_{i}')})")
     return G.with_(*G.W2, G.TRUTH, *parts, select=" UNION ALL ".join(sel))
 
 
+def _sizes_text(assignment: DataFrame) -> DataFrame:
+    sizes = E.community_sizes(assignment, T)
+    return sizes.agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("community", "size"))), lambda s: s["size"].cast("string")), ",").alias("sizes"))
+
+
+def _sweep(w: W.Workload, rounds: int, tol: float = 0.0) -> DataFrame:
+    truth, out = materialise(w.truth), None
+    for x in SWEEP:
+        m = S.fit_scm(w.assoc, w.network, T, x, rounds, tol=tol, seed=SEED, trace=True)
+        division = materialise(M.assign(m.psi, T), "division")
+        last = m.trace[-1]
+        row = E.pairwise_scores(division, truth).crossJoin(_sizes_text(division)).select(F.lit(float(x)).alias("x"), "*", F.lit(last["loglik"]).alias("loglik"), F.lit(last["penalty"]).alias("penalty"), F.lit(len(m.trace)).cast("long").alias("rounds"))
+        out = row if out is None else out.unionByName(row)
+    return r6(out, "precision", "recall", "f1", "penalty").withColumn("loglik", F.round("loglik", 4))
+
+
 @query(_sweep_sql())
 def scm_x_sweep(spark, sf_dir):
-    w = word_model(spark, sf_dir)
-    truth = materialise(w.truth)
-    made = [E.pairwise_scores(M.assign(scm_of(w, x, 2).psi, T), truth).select(F.lit(float(x)).alias("x"), "*") for x in SWEEP]
-    out = made[0]
-    for m in made[1:]:
-        out = out.unionByName(m)
-    return r6(out, "precision", "recall", "f1")
+    """Scores, community sizes and the trace's end for every balance, after two rounds."""
+    return _sweep(word_model(spark, sf_dir), 2).drop("rounds")
 
 
 @query()
+def scm_x_sweep_converged(spark, sf_dir):
+    """The same until the objective settles: no SQL, as the number of rounds is not fixed."""
+    return _sweep(word_model(spark, sf_dir), 40, 1e-4)
+
+
+#: Balance at which walks are refused now and then on the word workload: its likelihood outweighs its 6,800 edges.
+X_DESCENT = 0.01
+
+
+@query(G.with_(*G.W2, G.em("dw", 2, x=X_DESCENT, tries=5), select=f"SELECT actor, {G.rounded(Z)} FROM psi2"))
 def scm_descent(spark, sf_dir):
+    """Two rounds with as many of five walks as lower the regularised complete objective."""
+    return r6(scm_of(word_model(spark, sf_dir), X_DESCENT, 2, walk_steps=5, accept="objective").psi, *Z)
+
+
+@query()
+def scm_other_regulariser(spark, sf_dir):
+    """The framework with another regulariser: walks are accepted by the weight of edges whose ends disagree."""
     w = word_model(spark, sf_dir)
-    return r6(scm_of(w, walk_steps=5, accept="descent").psi, *Z)
+    goal = lambda e: S.Objective(lambda phi, c: S.actor_likelihood(phi, c, T), lambda psi: S.label_disagreement(e, psi, T), 0.5, T)
+    return r6(M.assign(scm_of(w, 0.5, walk_steps=3, accept="objective", objective=goal).psi, T), "confidence")
 
 
 @query()
@@ -384,19 +427,32 @@ def scm_newton(spark, sf_dir):
     return r6(scm_of(word_model(spark, sf_dir), 0.5, m_step="newton").psi, *Z)
 
 
-@query()
-def scm_lda(spark, sf_dir):
-    """The framework with LDA as the statistical part: its topics smoothed over the core network."""
+@query("WITH RECURSIVE " + G.with_(*G.W2, G.em("dw", 2), G.newton("nw", "psi2", "cnt2", "net", 0.5), select=f"SELECT actor, {G.rounded(Z)} FROM nw").removeprefix("WITH "))
+def newton_sweep(spark, sf_dir):
+    """One sweep after two rounds of the topic model."""
     w = word_model(spark, sf_dir)
-    theta, phi = R.fit_lda(w.assoc, C.core_map(w.core), T, max_iter=5, seed=SEED)
-    counts = P.expected_counts(P.e_step(w.assoc, theta, phi, T), "actor", T)
-    psi = S.walk_step(P.normalise_rows(counts, "actor", T), w.network, X, T)
-    return r6(M.assign(psi, T), "confidence")
+    m = plsa_of(w, 1)
+    counts = P.expected_counts(P.e_step(w.assoc, m.theta, m.phi, T), "actor", T)
+    return r6(S.newton_psi(counts, P.normalise_rows(counts, "actor", T), w.network, 0.5, T), *Z)
+
+
+PRIOR = (0.1, 0.01)
+
+
+@query(G.with_(*G.W2, G.em("dw", x=X, prior=PRIOR), select=f"SELECT actor, community, round(confidence, 6) AS confidence FROM {G.assignment(f'psi{ROUNDS}')}"))
+def scm_lda(spark, sf_dir):
+    """The framework with latent Dirichlet allocation as the statistical part, its walks between all rounds."""
+    return r6(M.assign(scm_of(word_model(spark, sf_dir), prior=PRIOR).psi, T), "confidence")
+
+
+@query(G.with_(*G.W2, G.em("dw", prior=PRIOR), select=f"SELECT actor, {G.rounded(Z)} FROM phi{ROUNDS}"))
+def lda_map_phi(spark, sf_dir):
+    return r6(P.fit_map_lda(word_model(spark, sf_dir).assoc, T, *PRIOR, max_iter=ROUNDS, tol=0.0, seed=SEED).phi, *Z)
 
 
 @query(G.with_(*G.W2, select="SELECT count(*) AS n_core, (SELECT count(*) FROM net) AS n_edges, CASE WHEN 2.0 * (SELECT count(*) FROM net) / count(*) >= 50 THEN 0.1 ELSE 0.9 END::DOUBLE AS x FROM core"))
 def suggested_balance(spark, sf_dir):
-    w = W.words(spark, sf_dir, LEAST)
+    w = W.words(spark, sf_dir)
     n, e = w.core.count(), w.network.count()
     return spark.createDataFrame([(n, e, N.suggest_x(n, e))], "n_core long, n_edges long, x double")
 
@@ -483,30 +539,30 @@ def _customers(spark, sf_dir):
 
 
 @query(G.with_(*_C4, G.em("ca"), f"sc AS (SELECT t.doc, p.actor, round({G.z('t.z{z} * p.z{z}', sep=' + ')}, 12) AS score FROM theta{ROUNDS} t, phi{ROUNDS} p)", "uns AS (SELECT * FROM sc ANTI JOIN ca ON sc.doc = ca.doc AND sc.actor = ca.actor)",
-               select="SELECT doc, CAST(rank AS INT) AS rank, round(score, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY score DESC, actor) AS rank FROM uns) WHERE rank <= 5"))
+               select="SELECT doc, CAST(rank AS INT) AS rank, actor, round(score, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY score DESC, actor) AS rank FROM uns) WHERE rank <= 5"))
 def recommend_theta(spark, sf_dir):
     assoc = _customers(spark, sf_dir)
     m = P.fit_plsa(assoc, T, ROUNDS, tol=0.0, seed=SEED)
-    return r6(R.recommend(m.theta, m.phi, assoc, T).select("doc", "rank", "score"), "score")
+    return r6(R.recommend(m.theta, m.phi, assoc, T), "score")
 
 
-@query(G.with_(*_C4, G.em("ca"), f"ta_ AS (SELECT doc, {G.z('sum(n * p.z{z}) AS z{z}')} FROM ca JOIN psi{ROUNDS} p ON p.actor = ca.actor GROUP BY doc)", f"sc AS (SELECT t.doc, p.actor, round({G.z('t.z{z} * p.z{z}', sep=' + ')}, 12) AS score FROM ta_ t, psi{ROUNDS} p)", "uns AS (SELECT * FROM sc ANTI JOIN ca ON sc.doc = ca.doc AND sc.actor = ca.actor)",
-               select="SELECT doc, CAST(rank AS INT) AS rank, round(score, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY score DESC, actor) AS rank FROM uns) WHERE rank <= 5"))
+@query(G.with_(*_C4, G.em("ca"), f"ta_ AS (SELECT doc, {G.z('sum(n * p.z{z}) AS z{z}')} FROM ca JOIN psi{ROUNDS} p ON p.actor = ca.actor GROUP BY doc)", f"sc AS (SELECT t.doc, p.actor, round({G.z('t.z{z} * p.z{z}', sep=' + ')}, 9) AS score FROM ta_ t, psi{ROUNDS} p)", "uns AS (SELECT * FROM sc ANTI JOIN ca ON sc.doc = ca.doc AND sc.actor = ca.actor)",
+               select="SELECT doc, CAST(rank AS INT) AS rank, actor, round(score, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY score DESC, actor) AS rank FROM uns) WHERE rank <= 5"))
 def recommend_map(spark, sf_dir):
     assoc = _customers(spark, sf_dir)
     m = P.fit_plsa(assoc, T, ROUNDS, tol=0.0, seed=SEED)
-    return r6(R.recommend_by_map(m.psi, assoc, T).select("doc", "rank", "score"), "score")
+    return r6(R.recommend_by_map(m.psi, assoc, T), "score")
 
 
 _LEN = f"sqrt({G.z('z{z} * z{z}', sep=' + ')})"
 
 
 @query(G.with_(*_FIT, f"un AS MATERIALIZED (SELECT doc, {G.z('z{z} / ' + _LEN + ' AS z{z}')} FROM theta{ROUNDS})", f"sm AS (SELECT q.doc, o.doc AS other, round({G.z('q.z{z} * o.z{z}', sep=' + ')}, 9) AS score FROM un q, un o WHERE q.doc <> o.doc AND q.doc % 100 = 0)",
-               select="SELECT doc, CAST(rank AS INT) AS rank, round(score, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY score DESC, other) AS rank FROM sm) WHERE rank <= 5"))
+               select="SELECT doc, CAST(rank AS INT) AS rank, other, round(score, 6) AS score FROM (SELECT *, row_number() OVER (PARTITION BY doc ORDER BY score DESC, other) AS rank FROM sm) WHERE rank <= 5"))
 def similar_documents(spark, sf_dir):
     """For the query documents, those whose number is divisible by 100, against all documents."""
     theta = scm_of(word_model(spark, sf_dir)).theta
-    return r6(R.similar_documents(theta, theta.where("doc % 100 = 0"), T).select("doc", "rank", "score"), "score")
+    return r6(R.similar_documents(theta, theta.where("doc % 100 = 0"), T), "score")
 
 
 @query()
@@ -516,11 +572,11 @@ def lda_topics(spark, sf_dir):
 
 
 def _perplexity_sql() -> str:
-    base = _fold_sql()
+    base = _fold_sql(0)
     return base[: base.rindex("SELECT doc,")] + f"SELECT round(exp(-{G.loglik('od', 'theta_f2', 'phi3')} / (SELECT sum(n) FROM od)), 6) AS perplexity, (SELECT sum(n) FROM od) AS tokens"
 
 
-@query(_perplexity_sql().replace("'7'", "'0'").replace("theta_f2", "theta_f2"))
+@query(_perplexity_sql())
 def perplexity(spark, sf_dir):
     w = word_model(spark, sf_dir)
     m = P.fit_plsa(w.assoc.where("doc % 2 = 0"), T, ROUNDS, tol=0.0, seed=0)

@@ -4,7 +4,9 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-T, SEED, ROUNDS, X, LEAST = 4, 7, 3, 0.1, 100
+T, SEED, ROUNDS, X = 4, 7, 3, 0.1
+#: Predecessors that a core word must exceed, by the number of documents.
+LEAST = "(SELECT CASE WHEN count(*) < 1000 THEN 50 WHEN count(*) < 10000 THEN 100 ELSE 200 END FROM documents)"
 
 
 def with_(*ctes: str, select: str) -> str:
@@ -32,10 +34,10 @@ def hash_unit(role: str, key: str, i: int, seed: int = SEED) -> str:
     return f"(1 + ('0x' || substr(md5(concat_ws('|', '{role}', CAST({key} AS VARCHAR), '{i}', '{seed}')), 1, 8))::BIGINT % 1000) / 1000.0::DOUBLE"
 
 
-def start(assoc: str, t: int = T, name: str = "") -> str:
+def start(assoc: str, t: int = T, name: str = "", seed: int = SEED) -> str:
     """theta and phi before the first round."""
-    d = ", ".join(f"{hash_unit('d', 'doc', i)} AS z{i}" for i in range(t))
-    a = ", ".join(f"{hash_unit('a', 'actor', i)} AS z{i}" for i in range(t))
+    d = ", ".join(f"{hash_unit('d', 'doc', i, seed)} AS z{i}" for i in range(t))
+    a = ", ".join(f"{hash_unit('a', 'actor', i, seed)} AS z{i}" for i in range(t))
     return f"""td{name} AS (SELECT doc, {d} FROM (SELECT DISTINCT doc FROM {assoc})), ta{name} AS (SELECT actor, {a} FROM (SELECT DISTINCT actor FROM {assoc})),
 theta{name}0 AS MATERIALIZED (SELECT doc, {z('z{z} / (' + z('z{z}', t, ' + ') + ') AS z{z}', t)} FROM td{name}),
 phi{name}0 AS MATERIALIZED (SELECT actor, {z('z{z} / sum(z{z}) OVER () AS z{z}', t)} FROM ta{name})"""
@@ -55,8 +57,8 @@ def columns(out: str, of: str, key: str, t: int = T) -> str:
     return f"{out} AS MATERIALIZED (SELECT {key}, {z('CASE WHEN s{z} <> 0 THEN z{z} / s{z} ELSE 0 END AS z{z}', t)} FROM {of}, (SELECT {z('sum(z{z}) AS s{z}', t)} FROM {of}))"
 
 
-def counts(out: str, resp: str, key: str, t: int = T) -> str:
-    return f"{out} AS MATERIALIZED (SELECT {key}, {z('sum(n * z{z}) AS z{z}', t)} FROM {resp} GROUP BY {key})"
+def counts(out: str, resp: str, key: str, t: int = T, add: float = 0) -> str:
+    return f"{out} AS MATERIALIZED (SELECT {key}, {z(f'sum(n * z{{z}}) + {add} AS z{{z}}', t)} FROM {resp} GROUP BY {key})"
 
 
 def walk(out: str, psi: str, net: str, x: float, t: int = T) -> str:
@@ -64,19 +66,52 @@ def walk(out: str, psi: str, net: str, x: float, t: int = T) -> str:
   (SELECT e.src AS actor, sum(e.w) AS w, {z('sum(e.w * y.z{z}) AS q{z}', t)} FROM (SELECT src, dst, w FROM {net} UNION ALL SELECT dst, src, w FROM {net}) e JOIN {psi} y ON y.actor = e.dst GROUP BY e.src) m ON m.actor = p.actor)"""
 
 
-def em(assoc: str, rounds: int = ROUNDS, t: int = T, x: float | None = None, net: str = "net", name: str = "") -> str:
-    """Rounds of the topic model; with ``x`` below 1 each is followed by one walk. Gives theta{r}, phi{r}, psi{r}, cnt{r}."""
-    out = [start(assoc, t, name)]
+def em(assoc: str, rounds: int = ROUNDS, t: int = T, x: float | None = None, net: str = "net", name: str = "", seed: int = SEED, prior: tuple[float, float] = (0, 0), tries: int | None = None) -> str:
+    """Rounds of the topic model; with ``x`` below 1 each is followed by one walk, or by as many of ``tries`` as lower the objective. Gives theta{r}, phi{r}, psi{r}, cnt{r}."""
+    out = [start(assoc, t, name, seed)]
     for r in range(1, rounds + 1):
-        out += [e_step(f"resp{name}{r}", assoc, f"theta{name}{r - 1}", f"phi{name}{r - 1}", t), counts(f"cnt{name}{r}", f"resp{name}{r}", "actor", t), counts(f"cntd{name}{r}", f"resp{name}{r}", "doc", t), rows(f"theta{name}{r}", f"cntd{name}{r}", "doc", t)]
+        out += [e_step(f"resp{name}{r}", assoc, f"theta{name}{r - 1}", f"phi{name}{r - 1}", t), counts(f"cnt{name}{r}", f"resp{name}{r}", "actor", t, prior[1]), counts(f"cntd{name}{r}", f"resp{name}{r}", "doc", t, prior[0]), rows(f"theta{name}{r}", f"cntd{name}{r}", "doc", t)]
         if x is None or x == 1:
             out += [rows(f"psi{name}{r}", f"cnt{name}{r}", "actor", t), columns(f"phi{name}{r}", f"cnt{name}{r}", "actor", t)]
         else:
-            back = f"back{name}{r} AS MATERIALIZED (SELECT s.actor, {z('s.z{z} * (' + z('c.z{z}', t, ' + ') + ') AS z{z}', t)} FROM psi{name}{r} s JOIN cnt{name}{r} c ON c.actor = s.actor)"
-            out += [rows(f"free{name}{r}", f"cnt{name}{r}", "actor", t), walk(f"psi{name}{r}", f"free{name}{r}", net, x, t), back, columns(f"phi{name}{r}", f"back{name}{r}", "actor", t)]
+            out += [rows(f"free{name}{r}", f"cnt{name}{r}", "actor", t), descent(f"psi{name}{r}", f"free{name}{r}", f"cnt{name}{r}", net, x, tries, t) if tries else walk(f"psi{name}{r}", f"free{name}{r}", net, x, t), back(f"back{name}{r}", f"psi{name}{r}", f"cnt{name}{r}", t), columns(f"phi{name}{r}", f"back{name}{r}", "actor", t)]
     return ",\n".join(out)
 
 
+def back(out: str, psi: str, cnt: str, t: int = T) -> str:
+    return f"{out} AS MATERIALIZED (SELECT s.actor, {z('s.z{z} * (' + z('c.z{z}', t, ' + ') + ') AS z{z}', t)} FROM {psi} s JOIN {cnt} c ON c.actor = s.actor)"
+
+
+def descent(out: str, free: str, cnt: str, net: str, x: float, tries: int, t: int = T) -> str:
+    """The last of at most ``tries`` walks up to which each one lowers the objective."""
+    made, values, every = [], [], []
+    for k in range(tries + 1):
+        psi = f"{out}_w{k}" if k else free
+        if k:
+            made.append(walk(psi, f"{out}_w{k - 1}" if k > 1 else free, net, x, t))
+        made += [back(f"{out}_b{k}", psi, cnt, t), columns(f"{out}_f{k}", f"{out}_b{k}", "actor", t)]
+        values.append(f"SELECT {k} AS k, -{x} * (SELECT sum({z('CASE WHEN c.z{z} > 0 THEN c.z{z} * ln(f.z{z}) ELSE 0 END', t, ' + ')}) FROM {cnt} c JOIN {out}_f{k} f ON f.actor = c.actor) + {round(1 - x, 12)} * {penalty(net, psi, t)} AS v")
+        every.append(f"SELECT {k} AS k, * FROM {psi}")
+    made.append(f"{out}_v AS MATERIALIZED ({' UNION ALL '.join(values)})")
+    made.append(f"{out}_k AS MATERIALIZED (SELECT coalesce(min(a.k), {tries}) AS k FROM {out}_v a JOIN {out}_v b ON b.k = a.k + 1 AND NOT b.v < a.v)")
+    made.append(f"{out} AS MATERIALIZED (SELECT * EXCLUDE (k) FROM ({' UNION ALL '.join(every)}) WHERE k = (SELECT k FROM {out}_k))")
+    return ",\n".join(made)
+
+
+def newton(out: str, psi: str, cnt: str, net: str, x: float, steps: int = 40, damping: float = 0.5, t: int = T) -> str:
+    """One sweep of the actor-wise stationarity, its multiplier found by halving (needs WITH RECURSIVE)."""
+    y = round(1 - x, 12)
+    root = lambda al, i: f"CASE WHEN {al} - s{i} > 0 THEN 2 * c{i} / ({al} - s{i} + sqrt(({al} - s{i}) ** 2 + 4 * a * c{i})) WHEN a > 0 THEN (sqrt(({al} - s{i}) ** 2 + 4 * a * c{i}) - ({al} - s{i})) / (2 * a) ELSE 'inf'::DOUBLE END"
+    over = " + ".join(root("(lo + hi) / 2", i) for i in range(t)) + " > 1"
+    best = f"greatest({z('s{z}', t)})" if t > 1 else "s0"
+    return f"""{out}_m AS MATERIALIZED (SELECT p.actor, {z('p.z{z}', t)}, {y} * coalesce(m.w, 0) AS a, {z(f'{x} * c.z{{z}} AS c{{z}}', t)}, {z(f'{y} * coalesce(m.q{{z}}, 0) AS s{{z}}', t)} FROM {psi} p JOIN {cnt} c ON c.actor = p.actor LEFT JOIN
+  (SELECT e.src AS actor, sum(e.w) AS w, {z('sum(e.w * y.z{z}) AS q{z}', t)} FROM (SELECT src, dst, w FROM {net} UNION ALL SELECT dst, src, w FROM {net}) e JOIN {psi} y ON y.actor = e.dst GROUP BY e.src) m ON m.actor = p.actor),
+{out}_h(i, actor, lo, hi) AS (SELECT 0, actor, {best} - a * {t} - 1.0, {best} + {z('c{z}', t, ' + ')} + 1.0 FROM {out}_m UNION ALL
+  SELECT i + 1, h.actor, CASE WHEN {over} THEN (lo + hi) / 2 ELSE lo END, CASE WHEN {over} THEN hi ELSE (lo + hi) / 2 END FROM {out}_h h JOIN {out}_m m ON m.actor = h.actor WHERE i < {steps}),
+{out}_p AS MATERIALIZED (SELECT m.*, {', '.join(root('(lo + hi) / 2', i) + f' AS p{i}' for i in range(t))} FROM {out}_h h JOIN {out}_m m ON m.actor = h.actor WHERE i = {steps}),
+{out} AS MATERIALIZED (SELECT actor, {z(f'{damping} * z{{z}} + {1 - damping} * p{{z}} / (' + z('p{z}', t, ' + ') + ') AS z{z}', t)} FROM {out}_p)"""
+
+
 def loglik(assoc: str, theta: str, phi: str, t: int = T) -> str:
     return f"(SELECT sum(a.n * ln({z('d.z{z} * p.z{z}', t, ' + ')})) FROM {assoc} a JOIN {theta} d ON a.doc = d.doc JOIN {phi} p ON a.actor = p.actor)"
 

@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from corecomm.functions.exprs import tokens
 from corecomm.operators import core as C
 from corecomm.operators import network as N
+from corecomm.plans.scratch import materialise
 from corecomm.sources.io import load_table
 
 
@@ -38,20 +39,41 @@ def word_language(spark: SparkSession, sf_dir: str, core: DataFrame, purity: flo
     """(actor, grp): the language of most documents that hold a core word, if their share reaches ``purity``."""
     docs = load_table(spark, sf_dir, "documents", ["doc_id", "text", "lang"])
     words = docs.where("lang is not null").select("lang", F.explode(F.array_distinct(tokens("text"))).alias("actor"))
-    by = words.join(N.maybe_broadcast(core.select("actor")), "actor", "left_semi").groupBy("actor", "lang").agg(F.count("*").alias("df"))
-    return by.groupBy("actor").agg(F.min_by("lang", F.struct(-F.col("df"), F.col("lang"))).alias("grp"), F.max("df").alias("top"), F.sum("df").alias("all")).where(F.col("top") >= purity * F.col("all")).select("actor", "grp")
+    return majority(words.join(N.maybe_broadcast(core.select("actor")), "actor", "left_semi").groupBy("actor", "lang").agg(F.count("*").alias("df")), purity)
+
 
+def word_threshold(spark: SparkSession, sf_dir: str) -> int:
+    """Predecessors that a core word must exceed: 50 for a corpus of under 1,000 documents, 100 under 10,000, 200 beyond."""
+    n = load_table(spark, sf_dir, "documents", ["doc_id"]).count()  # from the files' footers
+    return 50 if n < 1000 else 100 if n < 10_000 else 200
 
-def words(spark: SparkSession, sf_dir: str, least: int = 100, docs: str = "document") -> Workload:
+
+def words(spark: SparkSession, sf_dir: str, least: int | None = None, docs: str = "document") -> Workload:
     """Follower-like word graph: succession as directed edges, reciprocal ones strong, core by in-degree.
 
     ``docs='document'`` takes texts as association documents, ``'neighbours'`` each word's weighted core successors.
+    The texts are read twice: for the pairs of successive words, written once and read by core, network and
+    neighbours, and for the core words of each document, written once and read by documents and truth. Rows that
+    share a document number are one document.
     """
-    edges = N.weight_edges(N.classify_reciprocal(word_edges(spark, sf_dir)))
-    core = C.core_by_in_degree(edges, least, distinct=False)  # edges are distinct already
+    pairs = materialise(N.reciprocal_pairs(N.next_words(load_table(spark, sf_dir, "documents", ["text"]), tokens("text"))), "word-pairs")
+    edges = N.weight_edges(N.edges_of_pairs(pairs))
+    least = word_threshold(spark, sf_dir) if least is None else least
+    core = materialise(C.core_by_in_degree(edges, least, distinct=False), "core")  # edges are distinct already
     inner = N.maybe_broadcast(core.select("actor"))
-    assoc = doc_words(spark, sf_dir).join(inner, "actor", "left_semi") if docs == "document" else N.assoc_from_edges(edges, core)
-    return Workload(edges, core, assoc, N.core_network(edges, core), word_language(spark, sf_dir, core))
+    # a pair is one row, so the network needs no second grouping
+    both = pairs.join(inner, F.col("a") == inner["actor"], "left_semi").join(inner, F.col("b") == inner["actor"], "left_semi")
+    network = materialise(both.withColumn("kind", F.when((F.col("up") > 0) & (F.col("down") > 0), "strong").otherwise("weak")).transform(N.weight_edges).select(F.col("a").alias("src"), F.col("b").alias("dst"), (F.col("w") * F.when(F.col("kind") == "strong", 2.0).otherwise(1.0)).alias("w")), "net")
+    if docs == "neighbours":
+        return Workload(edges, core, N.assoc_from_edges(edges, core), network, word_language(spark, sf_dir, core))
+    held = load_table(spark, sf_dir, "documents", ["doc_id", "lang", "text"]).select("doc_id", "lang", tokens("text").alias("w")).select(F.col("doc_id").alias("doc"), "lang", F.explode("w").alias("actor"))
+    cells = materialise(held.join(inner, "actor", "left_semi").groupBy("doc", "actor").agg(F.count("*").cast("double").alias("n"), F.min("lang").alias("lang")), "cells")
+    return Workload(edges, core, cells.select("doc", "actor", "n"), network, majority(cells.where("lang is not null").groupBy("actor", "lang").agg(F.count("*").alias("df"))))
+
+
+def majority(by: DataFrame, purity: float = 0.8) -> DataFrame:
+    """(actor, grp): the language of most documents that hold an actor (actor, lang, df), if their share reaches ``purity``."""
+    return by.groupBy("actor").agg(F.min_by("lang", F.struct(-F.col("df"), F.col("lang"))).alias("grp"), F.max("df").alias("top"), F.sum("df").alias("all")).where(F.col("top") >= purity * F.col("all")).select("actor", "grp")
 
 
 def order_members(spark: SparkSession, sf_dir: str, actor: str = "l_suppkey") -> DataFrame:
