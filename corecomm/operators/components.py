@@ -43,10 +43,10 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFr
 
 
 def _unsettled(e: DataFrame) -> bool:
-    """Some node has two parents, or a parent has a parent itself."""
-    twice = e.groupBy("hi").agg(F.count("*").alias("n")).where("n > 1").select("hi")
-    chained = e.join(e.select(F.col("hi").alias("lo")), "lo", "left_semi").select("hi")
-    return bool(twice.unionByName(chained).take(1))
+    """Some node has two parents, or a parent has a parent itself: told from one count a node, combined before the shuffle."""
+    ends = e.select(F.col("hi").alias("v"), F.lit(1).alias("up"), F.lit(0).alias("down")).unionByName(e.select(F.col("lo").alias("v"), F.lit(0).alias("up"), F.lit(1).alias("down")))
+    seen = ends.groupBy("v").agg(F.sum("up").alias("up"), F.max("down").alias("down"))
+    return bool(seen.where("up > 1 or (up > 0 and down > 0)").take(1))
 
 
 def _large_star(e: DataFrame) -> DataFrame:
