@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 from corecomm.llm.batches import small_batches, text_udf, tidy
 from corecomm.operators.components import connected_components
-from corecomm.plans.scratch import is_small, materialise
+from corecomm.plans.scratch import is_small, kept, materialise, scope
 
 BAND_ROWS = 4
 MISS = 1e-6
@@ -189,53 +189,57 @@ def near_duplicates(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col
 
 
 def _components(docs: DataFrame, percent: int, shingle: int, id_col: str, text_col: str, band_rows: int = BAND_ROWS, miss: float = MISS, carry: tuple[str, ...] = ()) -> DataFrame:
-    """(id, cid, n, *carry, comp, component_id): every row's class, the class that names its component, and the component's smallest id; null without words."""
+    """(id, cid, n, *carry, comp, component_id): every row's class, the class that names its component, and the component's smallest id; null without words.
+
+    Of the tables written on the way only the rows' classes and the classes' components outlive the call.
+    """
     small_batches(docs.sparkSession)
     bands = bands_for(percent / 100, band_rows, miss)
     sign = _signature_udf(shingle, bands, band_rows)
-    signed = materialise(docs.select(F.col(id_col).alias("id"), *carry, sign(F.col(text_col)).alias("s")).select("id", *carry, "s.cid", "s.n", "s.bands"), "signatures")
-    classes = materialise(signed.where("cid is not null").groupBy("cid").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
-    buckets = classes.select("cid", "id", "n", F.posexplode("bands").alias("band", "key"))
-    sizes = buckets.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1")
-    shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
-    ranked = shared.join(shared.groupBy("cid").agg(F.sum("m").alias("fame")), "cid")
-    hubs = ranked.groupBy("band", "key").agg(F.max(F.struct("fame", "cid", "n")).alias("h")).select("band", "key", F.col("h.cid").alias("hub"), F.col("h.n").alias("hub_n"), F.struct("h.fame", F.col("h.cid").alias("cid")).alias("known"))
-    met = materialise(shared.join(hubs, ["band", "key"]), "met")
-    fits = 100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n")
-    pairs = materialise(met.where((F.col("cid") != F.col("hub")) & fits).select(F.col("hub").alias("a"), F.col("cid").alias("b")).distinct(), "pairs")
-    named = classes.select("cid", "id")
-    need = pairs.select(F.col("a").alias("cid")).unionByName(pairs.select(F.col("b").alias("cid"))).distinct()
-    sets = materialise(_sets_of(docs, materialise(named.join(need, "cid"), "need"), id_col, text_col, shingle), "sets")
-    links = materialise(_confirmed(pairs, sets, percent), "links")
-    member = materialise(connected_components(links), "member")
-
-    # buckets with classes of more than one component
-    ref = met.groupBy("cid").agg(F.max("known").alias("known"))  # the best connected class that shares a bucket with it
-    crowded = met.drop("known").join(ref, "cid").join(member, F.col("cid") == F.col("node"), "left").select("band", "key", "cid", "id", "n", "m", "known", F.coalesce("component", "cid").alias("comp"))
-    split = crowded.groupBy("band", "key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.max("known").alias("known")).where("c0 <> c1").select("band", "key", F.col("known.cid").alias("hub"))
-    split = materialise(split, "split")
-    if split.take(1):
-        left = materialise(crowded.drop("known").join(split, ["band", "key"]), "crowded")
-        x = left.where(F.col("m") <= PAIR_BUCKET).select("band", "key", F.col("cid").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
-        y = left.where(F.col("m") <= PAIR_BUCKET).select("band", "key", F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
-        close = (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
-        more = x.join(y, ["band", "key"]).where(close).select("a", "b")
-        large = materialise(left.where(F.col("m") > PAIR_BUCKET).select("hub", "cid", "n", "comp").distinct(), "large")
-        refs = large.select(F.col("hub").alias("cid")).distinct().join(named, "cid")
-        need = left.select("cid", "id").unionByName(refs.select("cid", "id")).distinct()
-        sets = materialise(_sets_of(docs, materialise(need, "need"), id_col, text_col, shingle), "sets")
-        home = refs.join(member, F.col("cid") == F.col("node"), "left").select(F.col("cid").alias("hub"), F.coalesce("component", "cid").alias("home"))
-        out = large.join(home, "hub")
-        to_hub = out.where("comp <> home").select(F.least("hub", "cid").alias("a"), F.greatest("hub", "cid").alias("b"))
-        tested = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
-        more = more.unionByName(to_hub).unionByName(_by_difference(out, sets, percent)).distinct().join(tested, ["a", "b"], "left_anti")
-        links = materialise(links.unionByName(_confirmed(more, sets, percent)), "links")
+    with scope():
+        signed = materialise(docs.select(F.col(id_col).alias("id"), *carry, sign(F.col(text_col)).alias("s")).select("id", *carry, "s.cid", "s.n", "s.bands"), "signatures")
+        classes = materialise(signed.where("cid is not null").groupBy("cid").agg(F.min("id").alias("id"), F.first("n").alias("n"), F.first("bands").alias("bands")), "classes")
+        buckets = classes.select("cid", "id", "n", F.posexplode("bands").alias("band", "key"))
+        sizes = buckets.groupBy("band", "key").agg(F.count("*").alias("m")).where("m > 1")
+        shared = materialise(buckets.join(sizes, ["band", "key"]), "shared")
+        ranked = shared.join(shared.groupBy("cid").agg(F.sum("m").alias("fame")), "cid")
+        hubs = ranked.groupBy("band", "key").agg(F.max(F.struct("fame", "cid", "n")).alias("h")).select("band", "key", F.col("h.cid").alias("hub"), F.col("h.n").alias("hub_n"), F.struct("h.fame", F.col("h.cid").alias("cid")).alias("known"))
+        met = materialise(shared.join(hubs, ["band", "key"]), "met")
+        fits = 100 * F.least("n", "hub_n") >= percent * F.greatest("n", "hub_n")
+        pairs = materialise(met.where((F.col("cid") != F.col("hub")) & fits).select(F.col("hub").alias("a"), F.col("cid").alias("b")).distinct(), "pairs")
+        named = classes.select("cid", "id")
+        need = pairs.select(F.col("a").alias("cid")).unionByName(pairs.select(F.col("b").alias("cid"))).distinct()
+        sets = materialise(_sets_of(docs, materialise(named.join(need, "cid"), "need"), id_col, text_col, shingle), "sets")
+        links = materialise(_confirmed(pairs, sets, percent), "links")
         member = materialise(connected_components(links), "member")
 
-    first = classes.select("cid", "id").join(member, F.col("cid") == F.col("node"), "left").select("cid", "id", F.coalesce("component", "cid").alias("comp"))
-    least = first.groupBy("comp").agg(F.min("id").alias("component_id"))
-    of_class = first.join(least, "comp").select("cid", "comp", "component_id")
-    return signed.select("id", "cid", "n", *carry).join(of_class, "cid", "left")
+        # buckets with classes of more than one component
+        ref = met.groupBy("cid").agg(F.max("known").alias("known"))  # the best connected class that shares a bucket with it
+        crowded = met.drop("known").join(ref, "cid").join(member, F.col("cid") == F.col("node"), "left").select("band", "key", "cid", "id", "n", "m", "known", F.coalesce("component", "cid").alias("comp"))
+        split = crowded.groupBy("band", "key").agg(F.min("comp").alias("c0"), F.max("comp").alias("c1"), F.max("known").alias("known")).where("c0 <> c1").select("band", "key", F.col("known.cid").alias("hub"))
+        split = materialise(split, "split")
+        if split.take(1):
+            left = materialise(crowded.drop("known").join(split, ["band", "key"]), "crowded")
+            x = left.where(F.col("m") <= PAIR_BUCKET).select("band", "key", F.col("cid").alias("a"), F.col("n").alias("na"), F.col("comp").alias("ca"))
+            y = left.where(F.col("m") <= PAIR_BUCKET).select("band", "key", F.col("cid").alias("b"), F.col("n").alias("nb"), F.col("comp").alias("cb"))
+            close = (F.col("a") < F.col("b")) & (F.col("ca") != F.col("cb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
+            more = x.join(y, ["band", "key"]).where(close).select("a", "b")
+            large = materialise(left.where(F.col("m") > PAIR_BUCKET).select("hub", "cid", "n", "comp").distinct(), "large")
+            refs = large.select(F.col("hub").alias("cid")).distinct().join(named, "cid")
+            need = left.select("cid", "id").unionByName(refs.select("cid", "id")).distinct()
+            sets = materialise(_sets_of(docs, materialise(need, "need"), id_col, text_col, shingle), "sets")
+            home = refs.join(member, F.col("cid") == F.col("node"), "left").select(F.col("cid").alias("hub"), F.coalesce("component", "cid").alias("home"))
+            out = large.join(home, "hub")
+            to_hub = out.where("comp <> home").select(F.least("hub", "cid").alias("a"), F.greatest("hub", "cid").alias("b"))
+            tested = pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+            more = more.unionByName(to_hub).unionByName(_by_difference(out, sets, percent)).distinct().join(tested, ["a", "b"], "left_anti")
+            links = materialise(links.unionByName(_confirmed(more, sets, percent)), "links")
+            member = materialise(connected_components(links), "member")
+
+        first = classes.select("cid", "id").join(member, F.col("cid") == F.col("node"), "left").select("cid", "id", F.coalesce("component", "cid").alias("comp"))
+        least = first.groupBy("comp").agg(F.min("id").alias("component_id"))
+        of_class = kept(materialise(first.join(least, "comp").select("cid", "comp", "component_id"), "components"))
+        return kept(signed).select("id", "cid", "n", *carry).join(of_class, "cid", "left")
 
 
 def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -285,8 +289,9 @@ def keep_one(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col: str =
     text = F.coalesce(F.col(text_col), F.lit(""))
     named = docs.withColumns({"__cc_h1": F.xxhash64(text), "__cc_h2": F.xxhash64(F.lit(1), text)})
     key = ["id", "__cc_h1", "__cc_h2"]
-    found = _components(named, percent, shingle, id_col, text_col, carry=tuple(key[1:])).where("cid is not null").groupBy("comp", *key).agg(F.count("*").alias("rows"))
-    found = materialise(found, "groups")
+    with scope():
+        found = _components(named, percent, shingle, id_col, text_col, carry=tuple(key[1:])).where("cid is not null").groupBy("comp", *key).agg(F.count("*").alias("rows"))
+        found = kept(materialise(found, "groups"))
     least = F.min(F.struct(F.col("id").isNull().alias("bare"), *key, "rows")).alias("x")
     chosen = materialise(found.groupBy("comp").agg(least).select("x.id", "x.__cc_h1", "x.__cc_h2", "x.rows"), "chosen")
 
@@ -296,8 +301,8 @@ def keep_one(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col: str =
     def keys_of(df: DataFrame) -> DataFrame:
         return df.select(F.col("id").alias("__cc_id"), F.col("__cc_h1").alias("__cc_k1"), F.col("__cc_h2").alias("__cc_k2"))
 
-    kept = keys_of(chosen)
-    gone = keys_of(found.join(kept, same(found, kept, "id"), "left_anti"))
+    first = keys_of(chosen)
+    gone = keys_of(found.join(first, same(found, first, "id"), "left_anti"))
     stay = named.join(gone, same(named, gone, id_col), "left_anti")
     again = keys_of(chosen.where("rows > 1"))
     if not again.take(1):

@@ -23,13 +23,15 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from corecomm.llm.batches import small_batches, text_udf
+from corecomm.llm.batches import small_batches, text_udf, tidy
+from corecomm.plans.scratch import materialise, scope
 
 SIZES = (3, 4, 5)
 #: Bound of the training sample: rows with label 0 and with label 1.
 TRAIN_ROWS = (4000, 1500)
 BITS = 18
 PIECE_CHARS = 1 << 21
+LEAST_DOCS, LEAST_Z = 4, 3.0
 
 
 def held_out(doc_id: Column) -> Column:
@@ -111,42 +113,43 @@ def _pieces(texts: list[str]) -> Iterator[tuple[int, int]]:
         yield lo, len(texts)
 
 
-def train(texts: list[str], toxic: list[int], prior: float, bits: int = BITS, dim: int = 4, epochs: int = 80, rate: float = 0.15, decay: float = 2e-3, gain: float = 60.0, least_docs: int = 4, least_z: float = 3.0, seed: int = 0) -> ToxicityModel:
-    """Fit embeddings and softmax jointly by Adam over all given texts; ``prior`` is the share of label 1 in use.
+def bag_of(text: str, bits: int = BITS) -> tuple[np.ndarray, np.ndarray]:
+    """A text as training sees it: its distinct buckets, at most ``2**bits`` of them whatever its length, and their summed weights."""
+    seen, sums = np.empty(0, np.int64), np.empty(0, np.float64)
+    bucket, weight, _ = grams([text], bits)
+    if len(bucket):
+        seen, inverse = np.unique(bucket, return_inverse=True)
+        sums = np.bincount(inverse, weights=weight, minlength=len(seen))
+    return seen.astype(np.int32), sums.astype(np.float32)
+
+
+def telling(df0, df1, n0: int, n1: int, least_docs: int = LEAST_DOCS, least_z: float = LEAST_Z):
+    """Whether a bucket gets an embedding: enough texts hold it and its frequencies in the classes lie ``least_z`` standard errors apart; columns or arrays."""
+    pooled = (df0 + df1) / (n0 + n1)
+    gap = df1 / n1 - df0 / n0
+    return (df0 + df1 >= least_docs) & (gap * gap >= least_z**2 * (pooled * (1 - pooled) + 1e-12) * (1 / n0 + 1 / n1))
+
 
-    N-grams get an embedding if ``least_docs`` texts hold them and their text frequencies in the two
-    classes lie ``least_z`` standard errors apart; the others count as zero vectors.
+def train_bags(bags: list[tuple[np.ndarray, np.ndarray]], toxic: list[int], prior: float, used: np.ndarray, bits: int = BITS, dim: int = 4, epochs: int = 80, rate: float = 0.15, decay: float = 2e-3, gain: float = 60.0, seed: int = 0) -> ToxicityModel:
+    """Fit embeddings of the ``used`` buckets (sorted) and the softmax jointly by Adam over all bags; ``prior`` is the share of label 1 in use.
+
+    Buckets that are not used count as zero vectors.
     """
     y = np.asarray(toxic, np.int64)
     size = 1 << bits
     if not len(y) or y.min() == y.max():
-        share = min(max(prior, 1e-9), 1 - 1e-9)
-        return ToxicityModel(np.zeros(size, np.float32), float(np.log(share / (1 - share))), bits)
-    cols, vals, ends = [], [], []
-    for t in texts:
-        bucket, weight, _ = grams([t], bits)
-        seen, inverse = np.unique(bucket, return_inverse=True)
-        cols.append(seen)
-        vals.append(np.bincount(inverse, weights=weight, minlength=len(seen)).astype(np.float32))
-    df = [np.bincount(np.concatenate([c for c, is_one in zip(cols, y) if is_one == k]), minlength=size) for k in (0, 1)]
-    n0, n1 = np.sum(y == 0), np.sum(y == 1)
-    pooled = (df[0] + df[1]) / len(y)
-    spread = np.sqrt(np.maximum(pooled * (1 - pooled), 1e-12) * (1 / n0 + 1 / n1))
-    apart = np.abs(df[1] / n1 - df[0] / n0) >= least_z * spread
-    used = np.flatnonzero(apart & (df[0] + df[1] >= least_docs))
-    if not len(used):
-        used = np.flatnonzero(df[0] + df[1])
+        return prior_only(prior, bits)
     place = np.full(size, -1, np.int32)
     place[used] = np.arange(len(used), dtype=np.int32)
-    picked = [place[c] >= 0 for c in cols]
+    picked = [place[c] >= 0 for c, _ in bags]
     ends = np.array([p.sum() for p in picked])
-    col = np.concatenate([place[c[p]] for c, p in zip(cols, picked)])
-    val = np.concatenate([v[p] for v, p in zip(vals, picked)]) * np.float32(gain)
-    row = np.repeat(np.arange(len(texts), dtype=np.int32), ends)
-    del cols, vals, picked
+    col = np.concatenate([place[c[p]] for (c, _), p in zip(bags, picked)])
+    val = np.concatenate([v[p] for (_, v), p in zip(bags, picked)]) * np.float32(gain)
+    row = np.repeat(np.arange(len(bags), dtype=np.int32), ends)
+    del picked
     order = np.argsort(col, kind="stable")
     row_c, val_c = row[order], val[order]
-    start_c = np.searchsorted(col[order], np.arange(len(used)))
+    found, start_c = np.unique(col[order], return_index=True)
     del order
     rng = np.random.default_rng(seed)
     emb = rng.normal(0, 0.1, (len(used), dim)).astype(np.float32)
@@ -160,7 +163,9 @@ def train(texts: list[str], toxic: list[int], prior: float, bits: int = BITS, di
         p /= p.sum(1, keepdims=True)
         miss = (p - target) / len(y)
         back = miss @ soft.T
-        d_emb = np.stack([np.add.reduceat(back[row_c, k] * val_c, start_c) for k in range(dim)], 1) + decay * emb / len(used) * 100
+        d_emb = decay * emb / max(1, len(used)) * 100
+        if len(found):
+            d_emb[found] += np.stack([np.add.reduceat(back[row_c, k] * val_c, start_c) for k in range(dim)], 1)
         for param, grad, s in zip((emb, soft, bias), (d_emb, doc.T @ miss + decay * soft, miss.sum(0)), state):
             s[0] += 0.1 * (grad - s[0])
             s[1] += 0.01 * (grad * grad - s[1])
@@ -172,19 +177,72 @@ def train(texts: list[str], toxic: list[int], prior: float, bits: int = BITS, di
     return ToxicityModel(part, float(bias[1] - bias[0] + shift), bits)
 
 
-def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", train_rows: tuple[int, int] = TRAIN_ROWS, **how) -> ToxicityModel:
-    """Train on at most ``train_rows`` labelled rows of the two classes, the ones with the smallest id hashes, outside the test fold."""
+def prior_only(prior: float, bits: int = BITS) -> ToxicityModel:
+    share = min(max(prior, 1e-9), 1 - 1e-9)
+    return ToxicityModel(np.zeros(1 << bits, np.float32), float(np.log(share / (1 - share))), bits)
+
+
+def train(texts: list[str], toxic: list[int], prior: float, bits: int = BITS, **how) -> ToxicityModel:
+    """The same from texts in memory."""
+    if len(set(toxic)) < 2:
+        return prior_only(prior, bits)
+    bags = [bag_of(t, bits) for t in texts]
+    df = [np.bincount(np.concatenate([c for (c, _), y in zip(bags, toxic) if y == k]), minlength=1 << bits) for k in (0, 1)]
+    used = np.flatnonzero(telling(df[0], df[1], toxic.count(0), toxic.count(1)))
+    return train_bags(bags, toxic, prior, used if len(used) else np.flatnonzero(df[0] + df[1]), bits, **how)
+
+
+def fit(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", label_col: str = "toxic", train_rows: tuple[int, int] = TRAIN_ROWS, bits: int = BITS, **how) -> ToxicityModel:
+    """Train on at most ``train_rows`` labelled ids of the two classes, the ones with the smallest hashes, outside the test fold.
+
+    Texts become bags where they lie; one task then trains on the bags, so neither texts nor training arrays reach the
+    driver. Of rows that share an id one text is taken, the smallest, and a label of 1 wins.
+    """
+    spark = docs.sparkSession
     known = labels.where(F.col(label_col).isin(0, 1) & F.col(id_col).isNotNull() & ~held_out(F.col(id_col))).select(F.col(id_col).alias("id"), F.col(label_col).cast("int").alias("y"))
     known = known.groupBy("id").agg(F.max("y").alias("y"))
-    n, ones = known.agg(F.count("*"), F.sum("y")).first()
-    if not n:
-        return train([], [], 0.0, **how)
-    rows = []
-    for y in (0, 1):
-        some = known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(train_rows[y])
-        rows += docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where(F.col("text").isNotNull()).join(F.broadcast(some), "id").collect()
-    rows.sort(key=lambda r: (r["id"], r["text"]))
-    return train([r["text"] for r in rows], [r["y"] for r in rows], (ones or 0) / n, **how)
+    total, ones = known.agg(F.count("*"), F.sum("y")).first()
+    prior = (ones or 0) / total if total else 0.0
+    if not total:
+        return prior_only(prior, bits)
+    small_batches(spark)
+    some = [known.where(F.col("y") == y).orderBy(F.xxhash64("id"), "id").limit(train_rows[y]) for y in (0, 1)]
+
+    @text_udf("buckets array<int>, weights array<float>")
+    def bag(texts: pa.Array) -> pa.Array:
+        made = [bag_of(t.as_py() or "", bits) for t in texts]
+        out = pa.StructArray.from_arrays([pa.array([b for b, _ in made], pa.list_(pa.int32())), pa.array([w for _, w in made], pa.list_(pa.float32()))], ["buckets", "weights"])
+        del made
+        tidy()
+        return out
+
+    with scope():
+        picked = F.broadcast(materialise(some[0].unionByName(some[1]), "picked"))  # at most the sum of train_rows
+        texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).where(F.col("text").isNotNull()).join(picked, "id").groupBy("id", "y").agg(F.min("text").alias("text"))
+        bags = materialise(texts.select("id", "y", bag(F.col("text")).alias("b")).select("id", "y", "b.buckets", "b.weights"), "bags")
+        n0, n1 = bags.agg(F.coalesce(F.sum(1 - F.col("y")), F.lit(0)), F.coalesce(F.sum("y"), F.lit(0))).first()
+        if not n0 or not n1:
+            return prior_only(prior, bits)
+        df = materialise(bags.select("y", F.explode("buckets").alias("bucket")).groupBy("bucket").agg(F.sum(1 - F.col("y")).alias("df0"), F.sum("y").alias("df1")), "df")
+        used = df.where(telling(F.col("df0"), F.col("df1"), n0, n1)).select("bucket")
+        used = np.array([r[0] for r in (used if used.take(1) else df.select("bucket")).collect()], np.int64)  # 2**bits at most
+        used.sort()
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            held = []
+            for batch in batches:
+                for i, y, b, w in zip(*(batch.column(c) for c in ("id", "y", "buckets", "weights"))):
+                    at, v = b.values.to_numpy(), w.values.to_numpy()
+                    mine = np.isin(at, used, assume_unique=True)
+                    held.append((str(i.as_py()), y.as_py(), at[mine], v[mine]))
+            held.sort(key=lambda r: r[0])
+            model = train_bags([(b, v) for _, _, b, v in held], [y for _, y, _, _ in held], prior, used, bits, **how)
+            del held
+            tidy()
+            yield pa.RecordBatch.from_arrays([pa.array([model.part.tobytes()], pa.binary()), pa.array([model.bias], pa.float64())], ["part", "bias"])
+
+        got = bags.coalesce(1).mapInArrow(run, "part binary, bias double").first()
+    return ToxicityModel(np.frombuffer(bytes(got["part"]), np.float32), got["bias"], bits)
 
 
 def score_texts(docs: DataFrame, model: ToxicityModel, text_col: str = "text") -> DataFrame:
