@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from corecomm.llm import line_dedup, minmax, phrase_index, pieces, toxicity
 from corecomm.llm.queries import model_file
-from corecomm.plans.scratch import materialise
+from corecomm.plans.scratch import discard, kept, materialise, scope
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -46,7 +46,10 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
     for i, (name, stage) in enumerate(STAGES):
-        docs = stage(spark, docs, sf_dir)
-        if i < len(STAGES) - 1:
-            docs = materialise(docs, name.replace(" ", "-"))
+        if i == len(STAGES) - 1:
+            return stage(spark, docs, sf_dir)
+        with scope():  # what a stage has written on its way goes when its result is there
+            after = kept(materialise(stage(spark, docs, sf_dir), name.replace(" ", "-")))
+        discard(docs)
+        docs = after
     return docs
