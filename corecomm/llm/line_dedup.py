@@ -3,7 +3,7 @@
 Every text is split at line feeds; a line's key is the line stripped of ASCII white space at both
 ends with A-Z lower-cased. Keys are hashed to 128 bits and exploded once a document, counted with
 map-side combining, and the keys over the threshold are joined back to the documents that hold
-them. Documents are then rebuilt from their remaining lines in the order of position.
+them, by broadcast while they are few. Documents are then rebuilt from their remaining lines in the order of position.
 
 Defined results: a null text counts as one empty line and stays null; an empty text is one empty
 line. Each row counts as one document, so repeated rows count again. A null id ranks below every
@@ -18,8 +18,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from corecomm.llm.batches import small_batches, text_udf
+from corecomm.plans.scratch import is_small, materialise
 
 SPACE = " \t\n\x0b\x0c\r"
+#: Most shared keys that are broadcast (under 100 MB).
+BROADCAST_KEYS = 1_000_000
 
 
 def line_key(line: str, min_chars: int) -> bytes | None:
@@ -68,7 +71,8 @@ def shared_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """(id, key) of the lines to drop: keys in at least ``min_docs`` rows, in all but the largest id."""
     small_batches(docs.sparkSession)
     held = docs.select(F.col(id_col).alias("id"), _keys_udf(min_chars)(F.col(text_col)).alias("keys")).select("id", F.explode("keys").alias("key"))
-    shared = held.groupBy("key").agg(F.count("*").alias("n"), F.max("id").alias("last")).where(F.col("n") >= min_docs)
+    shared = materialise(held.groupBy("key").agg(F.count("*").alias("n"), F.max("id").alias("last")).where(F.col("n") >= min_docs).select("key", "last"), "shared-lines")
+    shared = F.broadcast(shared) if is_small(shared, BROADCAST_KEYS) else shared  # a very common line is then no key of a shuffle
     return held.join(shared, "key").where(F.col("last").isNotNull() & ~F.col("id").eqNullSafe(F.col("last"))).select("id", "key")
 
 
