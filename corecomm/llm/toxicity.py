@@ -30,7 +30,7 @@ SIZES = (3, 4, 5)
 #: Bound of the training sample: rows with label 0 and with label 1.
 TRAIN_ROWS = (4000, 1500)
 BITS = 18
-PIECE_CHARS = 1 << 21
+PIECE_CHARS = 1 << 19
 LEAST_DOCS, LEAST_Z = 4, 3.0
 
 
@@ -252,7 +252,9 @@ def score_texts(docs: DataFrame, model: ToxicityModel, text_col: str = "text") -
 
     @text_udf("double")
     def score(texts: pa.Array) -> pa.Array:
-        return pa.array(model.score([t or "" for t in texts.to_pylist()]), pa.float64())
+        out = pa.array(model.score([t or "" for t in texts.to_pylist()]), pa.float64())
+        tidy()
+        return out
 
     rest = [c for c in docs.columns if c not in ("score", "predicted")]
     return docs.select(*rest, score(F.col(text_col)).alias("score")).withColumn("predicted", (F.col("score") >= 0.5).cast("int"))
