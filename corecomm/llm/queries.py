@@ -68,7 +68,7 @@ def op5_revisit_resolution(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = suffixes.remove_repeats(_table(spark, sf_dir, "documents").select("doc_id", "text"), length=400)
-    return done.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"))
+    return done.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), (F.col("n_removed") > 0).alias("changed"))
 
 
 def op7_chat_snapshots(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -150,6 +150,21 @@ its AS (SELECT doc_id, count(*) AS n_items, string_agg(t, ',' ORDER BY t) AS l F
 SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
   sha256(coalesce(l, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM d LEFT JOIN hit USING (doc_id) LEFT JOIN its USING (doc_id)
+""",
+    # every window of 400 bytes as a row, by its md5 and its first bytes; texts as hex, two digits a byte
+    "op6_suffix_dedup": """
+WITH t AS (SELECT doc_id, row_number() OVER (ORDER BY doc_id) AS r, lower(hex(encode(coalesce(text, '')))) AS h FROM documents),
+w AS MATERIALIZED (SELECT r, p, md5_number(substr(h, 2 * p + 1, 800)) AS g FROM (SELECT r, h, unnest(range(0, length(h) // 2 - 399)) AS p FROM t WHERE length(h) >= 800)),
+many AS MATERIALIZED (SELECT g FROM w GROUP BY g HAVING count(*) > 1),
+hit AS MATERIALIZED (SELECT r, p, lag(p) OVER (PARTITION BY r ORDER BY p) AS before FROM w SEMI JOIN many ON w.g = many.g),
+run AS (SELECT r, p, sum(CASE WHEN before IS NULL OR p > before + 400 THEN 1 ELSE 0 END) OVER (PARTITION BY r ORDER BY p) AS n FROM hit),
+span AS MATERIALIZED (SELECT r, n, min(p) AS a, max(p) + 400 AS b FROM run GROUP BY r, n),
+part AS (SELECT s.r, s.n, substr(t.h, CAST(2 * coalesce(lag(s.b) OVER (PARTITION BY s.r ORDER BY s.n), 0) + 1 AS BIGINT), CAST(2 * (s.a - coalesce(lag(s.b) OVER (PARTITION BY s.r ORDER BY s.n), 0)) AS BIGINT)) AS x FROM span s JOIN t ON t.r = s.r),
+gone AS (SELECT r, sum(b - a) AS n_removed, count(*) AS n_spans, max(b) AS last FROM span GROUP BY r),
+rest AS (SELECT r, string_agg(x, '' ORDER BY n) AS x FROM part GROUP BY r)
+SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_removed, 0) AS BIGINT) AS n_removed, CAST(coalesce(n_spans, 0) AS BIGINT) AS n_spans,
+  sha256(unhex(coalesce(x, '') || substr(h, CAST(2 * coalesce(last, 0) + 1 AS BIGINT)))) AS kept_sha256, coalesce(n_removed, 0) > 0 AS changed
+FROM t LEFT JOIN gone ON gone.r = t.r LEFT JOIN rest ON rest.r = t.r
 """,
     "op7_chat_snapshots": """
 WITH c AS (
@@ -179,5 +194,5 @@ SELECT doc_id, count(*) AS n_lines, CAST(count(*) FILTER (gone) AS BIGINT) AS n_
 FROM f GROUP BY doc_id
 """,
 }
-# No SQL: op4 (the library's encoder), op5 (crc32, by which its revisits are made, isn't among DuckDB's functions), op6 (every
-# 400-byte string of the corpus as a row) and op8 (a trained model); brute-force and round-trip tests stand in.
+# No SQL: op4 (the library's encoder), op5 (crc32, by which its revisits are made, isn't among DuckDB's functions) and
+# op8 (a trained model); brute-force and round-trip tests stand in.
