@@ -6,8 +6,11 @@ double precision; the links found are joined across passes to components. As any
 component, all pairs of a component are then compared block against block, which gives exact numbers of
 links whatever the window was. Equal vectors are one class with a count, so copies never meet each other.
 
-The number of passes follows from the number of vectors: enough that a pair just at the threshold is
-missed with a chance of at most ``MISS`` when a window must be told apart by the first bits of the key.
+Passes run in batches. For evenly spread vectors a first number of passes follows from the number of vectors: enough that
+a pair just at the threshold is missed with a chance of at most ``MISS`` when a window must be told apart by the first
+bits of the key. Crowded vectors share more bits and meet more rarely, and a window ends where a range of the sort ends, so the
+data decide how many more there are: batches go on, without a limit, until one joins no components that were apart before (a share of ``MISS``
+of all joins, rounded down). If each batch meets a share r of the pairs, that is when about (1 - r) ** batches are left.
 
 Defined results: rows whose label is null, or whose vector is null, zero, empty, or holds null or
 non-finite parts, link with nothing. Vectors of different lengths never link. Rows with equal ids are
@@ -28,7 +31,7 @@ from pyspark.sql import functions as F
 
 from corecomm.llm.batches import text_udf
 from corecomm.operators.components import connected_components
-from corecomm.plans.scratch import materialise
+from corecomm.plans.scratch import discard, kept, materialise, scope
 
 WINDOW = 96
 MISS = 1e-4
@@ -39,43 +42,50 @@ CHUNK = 4096
 
 
 def passes_for(n: int, threshold: float, window: int = WINDOW, miss: float = MISS) -> int:
-    """Passes after which a pair at ``threshold`` among ``n`` vectors has missed every window with a chance of at most ``miss``."""
+    """Passes after which a pair at ``threshold`` among ``n`` evenly spread vectors has missed every window with a chance of at most ``miss``."""
     bits = max(1.0, math.log2(max(2, n) / window) + 1)
     meet = (1 - math.acos(min(1.0, threshold)) / math.pi) ** bits
-    return max(4, min(64, math.ceil(math.log(miss) / math.log1p(-min(meet, 0.999)))))
+    return max(4, math.ceil(math.log(miss) / math.log1p(-min(meet, 0.999))))
 
 
-def _planes(dim: int, passes: int) -> np.ndarray:
-    return np.random.default_rng(dim).normal(size=(dim, passes * KEY_BITS))
+def _class_udf():
+    """The vector's class; null for vectors that link with nothing."""
 
+    @text_udf("cid binary, dim int")
+    def classes(vectors: pa.Array) -> pa.Array:
+        cid, dims = [], []
+        for v in vectors.to_pylist():
+            ok = bool(v) and None not in v
+            m = np.array(v, np.float64) + 0.0 if ok else np.empty(0)
+            ok = ok and bool(np.isfinite(m).all()) and bool((m != 0).any())
+            cid.append(xxhash.xxh3_128_digest(m.tobytes()) if ok else None)
+            dims.append(len(m) if ok else 0)
+        return pa.StructArray.from_arrays([pa.array(cid, pa.binary()), pa.array(dims, pa.int32())], ["cid", "dim"])
 
-def _keys_udf(passes: int):
-    """The vector's class and its key in every pass; null for vectors that link with nothing."""
+    return classes
 
-    @text_udf("cid binary, dim int, keys array<long>")
+
+def _keys_udf(first: int, passes: int):
+    """The vector's keys in the passes from number ``first`` on."""
+
+    @text_udf("array<long>")
     def keys(vectors: pa.Array) -> pa.Array:
-        cid, dims, out = [None] * len(vectors), [0] * len(vectors), [None] * len(vectors)
+        out: list = [None] * len(vectors)
         by_dim: dict[int, list] = {}
         for i, v in enumerate(vectors.to_pylist()):
-            if v and None not in v:
-                by_dim.setdefault(len(v), []).append((i, v))
+            by_dim.setdefault(len(v), []).append((i, v))
         for dim, rows in by_dim.items():
-            planes = _planes(dim, passes)
+            planes = np.concatenate([np.random.default_rng((dim, first + p)).normal(size=(dim, KEY_BITS)) for p in range(passes)], axis=1)
             for at in range(0, len(rows), CHUNK):
                 some = rows[at : at + CHUNK]
-                m = np.array([v for _, v in some], np.float64) + 0.0
-                good = np.isfinite(m).all(1) & (m != 0).any(1)
-                big = np.abs(m).max(1, keepdims=True)
-                with np.errstate(all="ignore"):
-                    bits = (m / np.where(good[:, None], big, 1)) @ planes > 0
+                bits = _unit([v for _, v in some]) @ planes > 0
                 packed = np.packbits(bits.reshape(len(some), passes, KEY_BITS), axis=2)
                 value = np.zeros((len(some), passes), np.int64)
                 for b in range(packed.shape[2]):
                     value = (value << 8) | packed[:, :, b]
-                for (i, _), row, ok, v in zip(some, m, good, value):
-                    if ok:
-                        cid[i], dims[i], out[i] = xxhash.xxh3_128_digest(row.tobytes()), dim, v
-        return pa.StructArray.from_arrays([pa.array(cid, pa.binary()), pa.array(dims, pa.int32()), pa.array(out, pa.list_(pa.int64()))], ["cid", "dim", "keys"])
+                for (i, _), v in zip(some, value):
+                    out[i] = v
+        return pa.array(out, pa.list_(pa.int64()))
 
     return keys
 
@@ -157,21 +167,39 @@ def _block_counts(threshold: float):
     return count
 
 
+def _member(named: DataFrame, threshold: float, window: int, passes: int | None) -> DataFrame:
+    """(node, component) of the classes that the passes link: exactly ``passes`` of them, or as many as the data ask for."""
+    order = ["pass", "label", "dim", "key", "cid"]
+    enough = passes or passes_for(named.count(), threshold, window)
+    each = passes or math.ceil(enough / 2)
+    done, joins, member = 0, 0, None
+    while True:
+        with scope():
+            laid = named.withColumn("keys", _keys_udf(done, each)(F.col("vector"))).select(F.posexplode("keys").alias("pass", "key"), "label", "dim", "cid", "vector")
+            sorted_rows = laid.repartitionByRange(*order).sortWithinPartitions(*order)
+            links = sorted_rows.select("pass", "label", "dim", "cid", "vector").mapInArrow(_window_pass(threshold, window), "a binary, b binary")
+            if member is not None:
+                links = links.unionByName(member.where("node <> component").select(F.col("component").alias("a"), F.col("node").alias("b")))
+            after = kept(materialise(connected_components(links), "member"))
+        if member is not None:
+            discard(member)
+        member, done = after, done + each
+        now = member.where("node <> component").count()
+        if passes or (done >= enough and now - joins <= MISS * now):
+            return member
+        joins = now
+
+
 def vector_duplicates(vectors: DataFrame, threshold: float = 0.98, id_col: str = "vec_id", vector_col: str = "embedding", label_col: str | None = "label", window: int = WINDOW, passes: int | None = None) -> DataFrame:
     """(id_col, n_links, component_id, kept): one row a row of ``vectors``; links join vectors of one label with a cosine of ``threshold`` or more."""
     label = F.col(label_col) if label_col else F.lit(0)
     base = vectors.select(F.col(id_col).alias("id"), label.alias("label"), F.col(vector_col).alias("vector"))
-    passes = passes or passes_for(base.count(), threshold, window)
-    keyed = base.withColumn("vector", F.when(F.col("label").isNotNull(), F.col("vector"))).withColumn("k", _keys_udf(passes)(F.col("vector")))
-    rows = materialise(keyed.select("id", "label", "k.cid", "k.dim", "k.keys", F.when(F.col("k.cid").isNotNull(), F.col("vector")).alias("vector")), "vectors")
-    classes = rows.where("cid is not null").groupBy("label", "cid").agg(F.count("*").alias("n"), F.min("id").alias("id"), F.first("dim").alias("dim"), F.first("keys").alias("keys"), F.first("vector").alias("vector"))
+    keyed = base.withColumn("vector", F.when(F.col("label").isNotNull(), F.col("vector"))).withColumn("k", _class_udf()(F.col("vector")))
+    rows = materialise(keyed.select("id", "label", "k.cid", "k.dim", F.when(F.col("k.cid").isNotNull(), F.col("vector")).alias("vector")), "vectors")
+    classes = rows.where("cid is not null").groupBy("label", "cid").agg(F.count("*").alias("n"), F.min("id").alias("id"), F.first("dim").alias("dim"), F.first("vector").alias("vector"))
     # one class a label: the label is part of the class's name
     named = materialise(classes.withColumn("cid", F.concat(F.col("cid"), F.md5(F.col("label").cast("string").cast("binary")).cast("binary"))), "classes")
-    laid = named.select(F.posexplode("keys").alias("pass", "key"), "label", "dim", "cid", "vector")
-    order = ["pass", "label", "dim", "key", "cid"]
-    sorted_rows = laid.repartitionByRange(*order).sortWithinPartitions(*order)
-    links = sorted_rows.select("pass", "label", "dim", "cid", "vector").mapInArrow(_window_pass(threshold, window), "a binary, b binary")
-    member = materialise(connected_components(links), "member")
+    member = _member(named, threshold, window, passes)
     sizes = member.groupBy("component").agg(F.count("*").alias("size"))
     blocks = F.ceil(F.col("size") / BLOCK).cast("int")
     placed = (
