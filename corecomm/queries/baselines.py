@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import time
-
 from pyspark.sql import functions as F
 
 from corecomm import workloads as W
@@ -79,6 +77,34 @@ def ng_partition(spark, sf_dir):
     return GN.newman_girvan(_core_net(word_model(spark, sf_dir)), T)[0]
 
 
+@query()
+def ng_modularity(spark, sf_dir):
+    """The division of best modularity met on the way down, over the whole core network."""
+    return GN.newman_girvan(_core_net(word_model(spark, sf_dir)), None, stop="modularity")[0]
+
+
+def _whole_net(w: W.Workload):
+    """The network of all words, ordinary ones included, each tie once."""
+    return materialise(w.edges.groupBy(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.sum("w").alias("w")), "whole-net")
+
+
+@query()
+def betweenness_edge_class_whole(spark, sf_dir):
+    """Edges of the whole network by their core ends: what the edges between core actors carry there, estimated from 64 start words."""
+    w = word_model(spark, sf_dir)
+    net = _whole_net(w)
+    scores = GN.edge_betweenness(net, GN.sampled_sources(net, 64, SEED))
+    return r6(GN.betweenness_by_edge_class(scores.withColumn("score", F.round("score", 9)), w.core), "mean_score", "mean_rank")
+
+
+@query()
+def ng_whole_network(spark, sf_dir):
+    """The whole network divided (paths from 16 sampled words, the hundredth part of all ties cut between counts), then restricted to the core."""
+    w = word_model(spark, sf_dir)
+    net = _whole_net(w)
+    return GN.divide_whole_network(net, w.core, T, sources=16, batch=max(1, net.count() // 100))
+
+
 @query(G.with_(*_SMALL, _PATHS, "hi AS (SELECT actor FROM top ORDER BY actor LIMIT 20)",
                "rk AS (SELECT *, percent_rank() OVER (ORDER BY round(score, 9)) AS r, (src IN (SELECT actor FROM hi))::INT + (dst IN (SELECT actor FROM hi))::INT AS core_ends FROM bet)",
                select="SELECT core_ends, count(*) AS edges, round(avg(score), 6) AS mean_score, round(avg(r), 6) AS mean_rank FROM rk GROUP BY core_ends"))
@@ -176,9 +202,7 @@ def divisions(spark, sf_dir, rounds: int = ROUNDS, w: W.Workload | None = None)
         ("k-means", lambda: K.kmeans_actors(K.features(w.network), T, rounds)),
         ("link communities", lambda: M.assign(L.link_memberships(L.fit_link_communities(w.network, T, rounds, seed=SEED), T), T)),
     ):
-        start = time.perf_counter()
-        made = materialise(fit().select("actor", "community"), "division")
-        out[name] = (made, time.perf_counter() - start)
+        out[name] = E.timed(lambda fit=fit: materialise(fit().select("actor", "community"), "division"))
     return out
 
 
@@ -196,22 +220,63 @@ def pairwise_scores_all(spark, sf_dir):
     return r6(made[0].unionByName(made[1]).unionByName(made[2]).unionByName(made[3]), "precision", "recall", "f1")
 
 
+def _balance_sql() -> str:
+    asg = {"smoothed model": G.assignment(f"psi_s_{ROUNDS}"), "topic model": G.assignment(f"psi_p_{ROUNDS}"), "k-means": f"a{ROUNDS}", "link communities": G.assignment("lm")}
+    lm = f"lm AS (SELECT actor, {G.z('z{z} / (' + G.z('z{z}', sep=' + ') + ') AS z{z}')} FROM k{ROUNDS})"
+    one = f"""SELECT '{{m}}' AS method, round(max(size / alls), 6) AS max_share, round(-sum(CASE WHEN size > 0 THEN size / alls * ln(size / alls) ELSE 0 END) / ln({T}), 6) AS entropy, round(sum(size * (2 * r - {T} - 1)) / ({T} * max(alls)), 6) AS gini
+  FROM (SELECT size, sum(size) OVER () AS alls, row_number() OVER (ORDER BY size) AS r FROM (SELECT k, count(actor) AS size FROM (SELECT unnest(range({T})) AS k) LEFT JOIN {{a}} ON community = k GROUP BY k))"""
+    return G.with_(*G.W2, G.em("dw", x=X, name="_s_"), G.em("dw", name="_p_"), _FEATS, _lloyd("ft", ROUNDS), _links_sql(ROUNDS), lm, select=" UNION ALL ".join(one.format(m=m, a=a) for m, a in asg.items()))
+
+
+@query(_balance_sql())
+def balance_all(spark, sf_dir):
+    """How uneven the communities of each method are, after three rounds."""
+    out = None
+    for m, (d, _) in divisions(spark, sf_dir).items():
+        row = E.size_balance(E.community_sizes(d, T)).select(F.lit(m).alias("method"), "*")
+        out = row if out is None else out.unionByName(row)
+    return r6(out, "max_share", "entropy", "gini")
+
+
+@query(G.with_(*G.W2, "rw AS (SELECT src AS actor, dst AS dim, w AS v FROM net UNION ALL SELECT dst, src, w FROM net), ft AS MATERIALIZED (SELECT actor, dim, sum(v) AS v FROM rw GROUP BY ALL)", _lloyd("ft", 3), select="SELECT actor, community, round(d2, 6) AS d2 FROM a3"))
+def kmeans_raw_words(spark, sf_dir):
+    """k-means on raw rows of the weighted adjacency."""
+    return r6(K.kmeans_actors(K.features(word_model(spark, sf_dir).network, normalise=False), T, 3), "d2")
+
+
+@query()
+def kmeans_starts(spark, sf_dir):
+    """The sizes that k-means ends in from each kind of start, on unit and on raw rows."""
+    net, out = word_model(spark, sf_dir).network, None
+    for rows in (True, False):
+        feats = materialise(K.features(net, rows), "features")
+        for name, start in (("first keys", K.first_centres(feats, T)), ("by hash", K.hash_centres(feats, T, SEED)), ("far apart", K.spread_centres(feats, T))):
+            part = E.community_sizes(K.kmeans_actors(feats, T, 10, start), T).select(F.lit("unit" if rows else "raw").alias("rows"), F.lit(name).alias("start"), "community", "size")
+            out = part if out is None else out.unionByName(part)
+    return out
+
+
 @query()
 def method_comparison(spark, sf_dir):
     """Precision, recall, F1, seconds and community sizes of each method after 20 rounds at most; all divide the whole core network."""
     w = word_model(spark, sf_dir)
     truth = materialise(w.truth, "truth")
     rows = []
-    for name, (d, seconds) in divisions(spark, sf_dir, 20, w).items():
+    made = divisions(spark, sf_dir, 20, w)
+    cut: list = []
+
+    def divide():
+        parts, cuts = GN.newman_girvan(_core_net(w), T)
+        cut.extend(cuts)
+        return parts
+
+    made["edge betweenness"] = E.timed(divide)
+    for name, (d, seconds) in made.items():
         p, r, f = E.pairwise_scores(d, truth).first()
-        sizes = [x["size"] for x in E.community_sizes(d, T).orderBy("community").collect()]
-        rows.append((name, p, r, f, seconds, sizes))
-    start = time.perf_counter()
-    d, cuts = GN.newman_girvan(_core_net(w), T)
-    p, r, f = E.pairwise_scores(d, truth).first()
-    sizes = [x[1] for x in d.groupBy("community").count().orderBy("community").collect()]
-    rows.append((f"edge betweenness, {len(cuts)} cuts", p, r, f, time.perf_counter() - start, sizes))
-    return spark.createDataFrame(rows, "method string, precision double, recall double, f1 double, seconds double, sizes array<long>")
+        sizes = E.community_sizes(d, T)
+        b = E.size_balance(sizes).first()
+        rows.append((name, p, r, f, seconds, [x["size"] for x in sizes.orderBy("community").collect()], b["max_share"], b["gini"], len(cut) if name == "edge betweenness" else 0))
+    return spark.createDataFrame(rows, "method string, precision double, recall double, f1 double, seconds double, sizes array<long>, max_share double, gini double, cuts long")
 
 
 QUERIES, SQL = _MODEL, _SQL
