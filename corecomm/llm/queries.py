@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from corecomm.llm import chats, line_dedup, minmax, phrase_index, pieces, projections, revisits, suffixes, toxicity, url_rules
@@ -71,8 +71,19 @@ def op6_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "n_bytes", "n_removed", "n_spans", F.sha2("kept", 256).alias("kept_sha256"), (F.col("n_removed") > 0).alias("changed"))
 
 
+def logged_turns(turns: DataFrame) -> DataFrame:
+    """``conversations`` as a log of cumulative snapshots: each conversation, its first half (rounded up) and all but its last turn.
+
+    Snapshots get ids of their own: 1,000,000 for the half and 2,000,000 for the rest are added to the conversation's id.
+    """
+    order = Window.partitionBy("conv_id").orderBy("turn", F.coalesce("role", F.lit("")), F.coalesce("text", F.lit("")))
+    placed = turns.select("conv_id", "turn", "role", "text", F.row_number().over(order).alias("k")).join(turns.groupBy("conv_id").agg(F.count("*").alias("n")), "conv_id")
+    states = F.filter(F.array(F.lit(0), F.when(F.col("k") <= F.ceil(F.col("n") / 2), F.lit(1_000_000)), F.when(F.col("k") < F.col("n"), F.lit(2_000_000))), lambda x: x.isNotNull())
+    return placed.select("conv_id", "turn", "role", "text", F.explode(states).alias("add")).select((F.col("conv_id") + F.col("add")).alias("conv_id"), "turn", "role", "text")
+
+
 def op7_chat_snapshots(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = chats.render(chats.collapse_snapshots(_table(spark, sf_dir, "conversations")))
+    done = chats.render(chats.collapse_snapshots(logged_turns(_table(spark, sf_dir, "conversations"))))
     return done.select(F.col("conv").alias("conv_id"), "n_turns", "chat")
 
 
@@ -88,12 +99,33 @@ def op9_url_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return url_rules.judge_urls(pages.select("page_id", "url"), url_rules.html_links(pages)).select("page_id", "host", "path", "rule", "verdict")
 
 
+def made_links(pages: DataFrame) -> DataFrame:
+    """Redirects made from ``pages``, which holds none: of every five pages, by number, the first and the third lead to one hop, written in two ways."""
+    five = F.floor(F.col("page_id") / 5).cast("string")
+    hop = F.when(F.col("page_id") % 5 == 0, F.concat(F.lit("http://hop"), five, F.lit(".net/"))).otherwise(F.concat(F.lit("HTTP://Hop"), five, F.lit(".NET:80#top")))
+    return pages.where("page_id % 5 in (0, 2)").select(F.col("url").alias("src"), hop.alias("dst"))
+
+
+def url_aliases_made(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rules of op9 over ``pages`` with made redirects, so that aliases carry verdicts; without the rule that allows all of org."""
+    pages = _table(spark, sf_dir, "pages")
+    rules = tuple(r for r in url_rules.RULES if r[1] != "org")
+    return url_rules.judge_urls(pages.select("page_id", "url"), made_links(pages), rules).select("page_id", "rule", "verdict")
+
+
+def near_vectors_made(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """op2 over ``embeddings`` and two turned copies of each, one nearer than the threshold and one about as far."""
+    base = _table(spark, sf_dir, "embeddings").withColumn("embedding", F.col("embedding").cast("array<double>"))
+    turned = lambda add, by: base.select((F.col("vec_id") + add).alias("vec_id"), F.zip_with("embedding", F.reverse("embedding"), lambda x, y: x + F.lit(by) * y).alias("embedding"), "label")
+    return projections.vector_duplicates(base.select("vec_id", "embedding", "label").unionByName(turned(1_000_000, 0.1)).unionByName(turned(2_000_000, 0.2)), threshold=0.98)
+
+
 def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = line_dedup.dedup_lines(_table(spark, sf_dir, "documents").select("doc_id", "text"), min_chars=40, min_docs=5)
     return done.select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op1_minmax_dedup, op2_projection_dedup, op3_phrase_decontamination, op4_piece_table, op5_revisit_resolution, op6_suffix_dedup, op7_chat_snapshots, op8_toxicity, op9_url_rules, op10_line_dedup)}
+QUERIES = {f.__name__: f for f in (op1_minmax_dedup, op2_projection_dedup, op3_phrase_decontamination, op4_piece_table, op5_revisit_resolution, op6_suffix_dedup, op7_chat_snapshots, op8_toxicity, op9_url_rules, op10_line_dedup, url_aliases_made, near_vectors_made)}
 
 _LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
@@ -167,13 +199,37 @@ SELECT doc_id, CAST(length(h) // 2 AS BIGINT) AS n_bytes, CAST(coalesce(n_remove
 FROM t LEFT JOIN gone ON gone.r = t.r LEFT JOIN rest ON rest.r = t.r
 """,
     "op7_chat_snapshots": """
-WITH c AS (
+WITH o AS (SELECT *, row_number() OVER (PARTITION BY conv_id ORDER BY turn, coalesce(role, ''), coalesce(text, '')) AS k, count(*) OVER (PARTITION BY conv_id) AS n FROM conversations),
+lg AS (SELECT conv_id, turn, role, text FROM o UNION ALL SELECT conv_id + 1000000, turn, role, text FROM o WHERE k <= ceil(n / 2.0) UNION ALL SELECT conv_id + 2000000, turn, role, text FROM o WHERE k < n),
+c AS (
   SELECT conv_id, count(*) AS n_turns, list(coalesce(role, '') || chr(0) || coalesce(text, '') ORDER BY turn, coalesce(role, ''), coalesce(text, '')) AS t,
     string_agg('<|' || coalesce(role, '') || '|>' || chr(10) || coalesce(text, '') || '<|end|>' || chr(10), '' ORDER BY turn, coalesce(role, ''), coalesce(text, '')) AS chat
-  FROM conversations GROUP BY conv_id
+  FROM lg GROUP BY conv_id
 ), inner_ AS (SELECT DISTINCT t[1:k] AS t FROM (SELECT t, unnest(range(1, len(t))) AS k FROM c)),
 one AS (SELECT t, min(conv_id) AS conv_id FROM c GROUP BY t)
 SELECT conv_id, CAST(n_turns AS BIGINT) AS n_turns, chat FROM c SEMI JOIN one ON c.conv_id = one.conv_id ANTI JOIN inner_ ON c.t = inner_.t
+""",
+    "url_aliases_made": f"""
+WITH RECURSIVE u AS (
+  SELECT page_id, url, {_LOWER.format("coalesce(regexp_extract(url, '^[\\s\\S]*?://([^/?#]*)', 1), '')")} AS host,
+    coalesce(regexp_extract(url, '^[\\s\\S]*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages
+), r(verdict, h, p) AS (VALUES ('block', 'example.org', '/es/'), ('block', 'example.org', '/en/1'), ('allow', 'com', '/fr/'), ('block', 'com', '/de/')),
+m AS (SELECT page_id, max_by(h || p, length(h || p)) AS rule, max_by(verdict, length(h || p)) AS verdict FROM u JOIN r ON (host = h OR ends_with(host, '.' || h)) AND starts_with(path, p) GROUP BY page_id),
+e AS (SELECT regexp_replace(url, '#.*', '') AS a, 'hop' || CAST(page_id // 5 AS VARCHAR) AS b FROM pages WHERE page_id % 5 IN (0, 2)),
+links AS (SELECT DISTINCT a, b FROM e UNION SELECT b, a FROM e), nodes AS (SELECT DISTINCT a AS id FROM links), {_COMPONENTS},
+bad AS (SELECT DISTINCT component_id FROM comp JOIN u ON regexp_replace(u.url, '#.*', '') = id JOIN m USING (page_id) WHERE verdict = 'block')
+SELECT u.page_id, m.rule, coalesce(m.verdict, CASE WHEN b.component_id IS NOT NULL THEN 'block' END, 'allow') AS verdict
+FROM u LEFT JOIN m USING (page_id) LEFT JOIN comp ON regexp_replace(u.url, '#.*', '') = id LEFT JOIN bad b ON b.component_id = comp.component_id
+""",
+    "near_vectors_made": f"""
+WITH RECURSIVE b AS (SELECT vec_id, label, CAST(embedding AS DOUBLE[]) AS v FROM embeddings),
+v AS MATERIALIZED (SELECT * FROM b UNION ALL SELECT vec_id + 1000000, label, list_transform(list_zip(v, list_reverse(v)), lambda x: x[1] + 0.1 * x[2]) FROM b
+  UNION ALL SELECT vec_id + 2000000, label, list_transform(list_zip(v, list_reverse(v)), lambda x: x[1] + 0.2 * x[2]) FROM b
+), links AS MATERIALIZED (
+  SELECT x.vec_id AS a, y.vec_id AS b FROM v x JOIN v y ON x.label = y.label AND x.vec_id <> y.vec_id WHERE list_cosine_similarity(x.v, y.v) >= 0.98
+), nodes AS (SELECT vec_id AS id FROM v), {_COMPONENTS},
+k AS (SELECT a, count(*) AS n FROM links GROUP BY a)
+SELECT vec_id, CAST(coalesce(n, 0) AS BIGINT) AS n_links, component_id, vec_id = component_id AS kept FROM v JOIN comp ON id = vec_id LEFT JOIN k ON a = vec_id
 """,
     # pages holds no redirect and no canonical link, so urls that no rule fits have no aliases there
     "op9_url_rules": f"""

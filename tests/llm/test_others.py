@@ -136,10 +136,43 @@ def test_chats(spark):
     rows = [(k, i, *t) for k, ts in convs.items() for i, t in enumerate(ts)]
     random.Random(0).shuffle(rows)
     got = {r["conv"]: r["chat"] for r in chats.render(chats.collapse_snapshots(spark.createDataFrame(rows, CONV))).collect()}
-    assert set(got) == {3, 6, None} and got[6] == "<|user|>\nhi<|end|>\n<|user|>\n<|end|>\n"
+    # rows without an id are conversations of one turn: here equal to conversation 4, which has the smaller id
+    assert set(got) == {3, 4, 6} and got[6] == "<|user|>\nhi<|end|>\n<|user|>\n<|end|>\n"
     assert chats.render(chats.collapse_snapshots(spark.createDataFrame([], CONV))).count() == 0
 
 
+def test_chats_long_repeated_and_without_id(spark):
+    rows = [(1, i, "user", f"turn {i % 7}") for i in range(3000)] + [(2, i, "user", f"turn {i % 7}") for i in range(2999)]
+    rows += [(3, 0, "user", "same"), (3, 0, "user", "same"), (4, 0, "user", "same"), (None, 5, "user", "alone"), (None, 6, "user", "alone"), (None, None, None, None)]
+    df = spark.createDataFrame(rows, CONV).withColumns({"conv": F.lit("x"), "turns": F.lit(1), "k": F.lit(2), "a": F.lit(3), "whole": F.lit(True)})
+    got = sorted(((r["conv"], r["n_turns"], r["chat"][:20]) for r in chats.render(chats.collapse_snapshots(df)).collect()), key=str)
+    assert [(c, n) for c, n, _ in got] == [(1, 3000), (3, 2), (None, 1), (None, 1)]
+
+
+def test_url_aliases_on_random_graphs(spark):
+    rng = random.Random(7)
+    hosts = ["a.net", "b.com", "x.example.org", "c.org", "d.io"]
+    urls = [f"http://{rng.choice(hosts)}/{rng.choice(['de/', 'fr/', 'es/', 'en/1', ''])}{i}" for i in range(60)]
+    odd = lambda u: u.replace("http://", "HTTP://").replace("/", ":80/", 3).replace(":80/:80/", "//", 1) if rng.random() < 0.3 else u + "#frag" if rng.random() < 0.3 else u
+    links = [(odd(rng.choice(urls)), odd(rng.choice(urls))) for _ in range(45)]
+    plain = lambda u: u.split("#")[0].replace("HTTP://", "http://").replace(":80/", "/")
+    near = {u: {u} for u in urls}
+    for a, b in links:
+        near[plain(a)].add(plain(b))
+        near[plain(b)].add(plain(a))
+    own = dict(zip(urls, verdicts(spark, urls)))
+    want = []
+    for u in urls:
+        reach, todo = {u}, [u]
+        while todo:
+            for v in near[todo.pop()] - reach:
+                reach.add(v)
+                todo.append(v)
+        rule, verdict = own[u]
+        want.append((rule, verdict if rule else "block" if any(own[v][1] == "block" for v in reach) else "allow"))
+    assert verdicts(spark, urls, links) == want
+
+
 def test_chats_by_hand(spark):
     turns = spark.read.parquet("/root/testdata/sf0.01/conversations.parquet")
     by = {}
