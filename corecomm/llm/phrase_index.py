@@ -122,20 +122,31 @@ def without_contaminated(docs: DataFrame, items: DataFrame, id_col: str = "doc_i
 def proximity_matches(docs: DataFrame, items: DataFrame, slack: int = 5, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text_col: str = "text") -> DataFrame:
     """(h1, h2, item, near): texts in which every distinct term of an item occurs within ``slack`` words of one alignment; ``item`` is its id as a string, or null.
 
-    Alignments (position minus offset) are binned by ``slack + 1``, each into its own bin and the next, so
-    terms whose alignments differ by at most ``slack`` always share one; ``near`` is the first alignment from which all terms
-    follow within ``slack``.
+    Only the postings of each item's rarest term are made. An alignment (position minus offset) of that term then decides about the
+    alignments up to ``slack`` to either side, where the other terms are looked up in the text; ``near`` is the
+    first alignment from which all terms follow within ``slack``.
     """
     base = _hashed(docs, id_col, text_col)
     known = item_words(items, item_col, item_text_col)
-    terms = known.select("item", F.posexplode("words").alias("offset", "term"))
-    need = known.select("item", F.size(F.array_distinct("words")).alias("need"))
-    step = slack + 1
-    met = _postings(base).join(_maybe_broadcast(terms), "term")
-    bin_of = F.floor((F.col("pos") - F.col("offset")) / step)
-    binned = met.select("h1", "h2", "item", "term", (F.col("pos") - F.col("offset")).alias("shift"), F.explode(F.array(bin_of, bin_of - 1)).alias("bin"))
-    met_in = binned.groupBy("h1", "h2", "item", "bin").agg(F.collect_set(F.struct("shift", "term")).alias("m")).join(_maybe_broadcast(need), "item").where(F.size("m") >= F.col("need"))
+    vocabulary = known.select(F.explode("words").alias("term")).distinct()
+    counts = materialise(_postings(base).join(_maybe_broadcast(vocabulary), "term", "left_semi").groupBy("term").agg(F.count("*").alias("df")), "counts")
+    terms = known.select("item", F.posexplode("words").alias("offset", "term")).join(_maybe_broadcast(counts), "term", "left")  # a term that no text holds is the rarest
+    rarest = terms.groupBy("item").agg(F.min(F.struct(F.coalesce("df", F.lit(0)).alias("df"), "term")).alias("r")).select("item", F.col("r.term").alias("term"))
+    wanted = terms.join(_maybe_broadcast(rarest), ["item", "term"], "left_semi").select("item", "term", "offset")
+    met = _postings(base).join(_maybe_broadcast(wanted), "term").groupBy("h1", "h2", "item").agg(F.collect_set(F.col("pos") - F.col("offset")).alias("shifts"))
+    met = materialise(met, "met")
+    some = met.select("h1", "h2").distinct()
+    texts = base.select("h1", "h2", "text").join(_maybe_broadcast(some), ["h1", "h2"], "left_semi").groupBy("h1", "h2").agg(F.first("text").alias("text"))
+    both = texts.select("h1", "h2", parts(F.col("text")).alias("own")).join(met, ["h1", "h2"]).join(_maybe_broadcast(known), "item")
+
+    def at(shift: Column) -> Column:
+        """(shift, term) of the item's terms that stand at one alignment."""
+        held = F.transform("words", lambda w, o: F.when(F.try_element_at("own", F.when(shift + o >= 0, shift + o + 1).otherwise(F.size("own") + 1).cast("int")) == w, F.struct(shift.alias("shift"), w.alias("term"))))
+        return F.filter(held, lambda x: x.isNotNull())
+
+    around = F.array_distinct(F.flatten(F.transform("shifts", lambda s: F.sequence(s - slack, s + slack))))
+    placed = both.select("h1", "h2", "names", F.size(F.array_distinct("words")).alias("need"), F.array_distinct(F.flatten(F.transform(around, at))).alias("m"))
     inside = lambda x: F.filter("m", lambda y: (y["shift"] >= x["shift"]) & (y["shift"] <= x["shift"] + slack))
     starts = F.filter("m", lambda x: F.size(F.array_distinct(F.transform(inside(x), lambda y: y["term"]))) == F.col("need"))
-    full = met_in.withColumn("first", F.array_min(F.transform(starts, lambda x: x["shift"]))).where("first is not null")
-    return full.join(_maybe_broadcast(known.select("item", "names")), "item").select("h1", "h2", F.explode_outer("names").alias("item"), "first").groupBy("h1", "h2", "item").agg(F.min("first").alias("near"))
+    full = placed.withColumn("first", F.array_min(F.transform(starts, lambda x: x["shift"]))).where("first is not null")
+    return full.select("h1", "h2", F.explode_outer("names").alias("item"), "first").groupBy("h1", "h2", "item").agg(F.min("first").alias("near"))

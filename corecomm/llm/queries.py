@@ -32,6 +32,14 @@ def op3_phrase_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"))
 
 
+def proximity_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The proximity form of op3: documents that hold all terms of an item within 5 words of one alignment, with the first such alignment."""
+    docs = _table(spark, sf_dir, "documents").select("doc_id", "text")
+    found = phrase_index.proximity_matches(docs, _table(spark, sf_dir, "benchmark"), slack=5)
+    t = F.coalesce("text", F.lit(""))
+    return docs.select("doc_id", F.xxhash64(t).alias("h1"), F.xxhash64(F.lit(1), t).alias("h2")).join(found, ["h1", "h2"]).select("doc_id", "item", F.col("near").cast("long").alias("near"))
+
+
 def op4_piece_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     done = pieces.encode_decode(_table(spark, sf_dir, "documents").select("doc_id", "text"), model_file())
     return done.select("doc_id", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
@@ -125,7 +133,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", "n_lines", "n_dropped", F.sha2(F.coalesce("text", F.lit("")), 256).alias("kept_sha256"))
 
 
-QUERIES = {f.__name__: f for f in (op1_minmax_dedup, op2_projection_dedup, op3_phrase_decontamination, op4_piece_table, op5_revisit_resolution, op6_suffix_dedup, op7_chat_snapshots, op8_toxicity, op9_url_rules, op10_line_dedup, url_aliases_made, near_vectors_made)}
+QUERIES = {f.__name__: f for f in (op1_minmax_dedup, op2_projection_dedup, op3_phrase_decontamination, op4_piece_table, op5_revisit_resolution, op6_suffix_dedup, op7_chat_snapshots, op8_toxicity, op9_url_rules, op10_line_dedup, url_aliases_made, near_vectors_made, proximity_hits)}
 
 _LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
@@ -182,6 +190,17 @@ its AS (SELECT doc_id, count(*) AS n_items, string_agg(t, ',' ORDER BY t) AS l F
 SELECT doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(n_hit, 0) AS BIGINT) AS n_hit, CAST(coalesce(n_items, 0) AS BIGINT) AS n_items,
   sha256(coalesce(l, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
 FROM d LEFT JOIN hit USING (doc_id) LEFT JOIN its USING (doc_id)
+""",
+    "proximity_hits": f"""
+WITH d AS (SELECT doc_id, regexp_split_to_array({_LOWER.format("coalesce(text, '')")}, '[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+') AS w FROM documents),
+i AS (SELECT item_id, list_filter(regexp_split_to_array({_LOWER.format("coalesce(text, '')")}, '[\\x00-\\x2F\\x3A-\\x60\\x7B-\\x7F]+'), lambda x: x <> '') AS w FROM benchmark),
+it AS MATERIALIZED (SELECT item_id, w[o + 1] AS term, o FROM (SELECT item_id, w, unnest(range(0, len(w))) AS o FROM i)),
+need AS (SELECT item_id, count(DISTINCT term) AS need FROM it GROUP BY item_id),
+dt AS MATERIALIZED (SELECT doc_id, w[p + 1] AS term, p FROM (SELECT doc_id, w, unnest(range(0, len(w))) AS p FROM d) WHERE w[p + 1] <> ''),
+pairs AS MATERIALIZED (SELECT doc_id, item_id FROM (SELECT DISTINCT doc_id, term FROM dt) a JOIN (SELECT DISTINCT item_id, term FROM it) b USING (term) JOIN need USING (item_id) GROUP BY doc_id, item_id, need HAVING count(*) = need),
+m AS MATERIALIZED (SELECT DISTINCT doc_id, item_id, term, p - o AS s FROM pairs JOIN it USING (item_id) JOIN dt USING (doc_id, term)),
+x AS (SELECT a.doc_id, a.item_id, a.s FROM (SELECT DISTINCT doc_id, item_id, s FROM m) a JOIN m b ON a.doc_id = b.doc_id AND a.item_id = b.item_id AND b.s BETWEEN a.s AND a.s + 5 JOIN need n ON n.item_id = a.item_id GROUP BY a.doc_id, a.item_id, a.s, n.need HAVING count(DISTINCT b.term) = n.need)
+SELECT doc_id, CAST(item_id AS VARCHAR) AS item, min(s) AS near FROM x GROUP BY doc_id, item_id
 """,
     # every window of 400 bytes as a row, by its md5 and its first bytes; texts as hex, two digits a byte
     "op6_suffix_dedup": """
