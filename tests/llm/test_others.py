@@ -180,3 +180,16 @@ def test_chats_by_hand(spark):
         by.setdefault(r["conv_id"], []).append((r["role"], r["text"]))
     keep = {i for i, t in by.items() if not any(j != i and u[: len(t)] == t and (len(u) > len(t) or j < i) for j, u in by.items())}
     assert {r["conv"] for r in chats.collapse_snapshots(turns.withColumn("prefixes", F.lit(1))).collect()} == keep
+
+
+def test_crowded_vectors_are_all_linked(spark):
+    rng = np.random.default_rng(3)
+    centre, v = rng.normal(size=32), rng.normal(size=(1500, 32))
+    v = np.sqrt(0.9) * centre / np.linalg.norm(centre) + np.sqrt(0.1) * v / np.linalg.norm(v, axis=1, keepdims=True)
+    v /= np.linalg.norm(v, axis=1, keepdims=True)
+    v = np.vstack([v, v[:300] + 0.1 * rng.normal(size=(300, 32)) / np.sqrt(32)])
+    near = (v @ v.T) / np.outer(np.linalg.norm(v, axis=1), np.linalg.norm(v, axis=1)) >= 0.98
+    want = near.sum(1) - 1
+    df = spark.createDataFrame([(i, x.tolist(), 1) for i, x in enumerate(v)], "vec_id long, embedding array<double>, label int").repartition(16)
+    got = {r["vec_id"]: r["n_links"] for r in projections.vector_duplicates(df, window=24).collect()}
+    assert all(got[i] <= want[i] for i in got) and sum(got.values()) >= 0.999 * want.sum() > 500
