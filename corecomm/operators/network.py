@@ -112,11 +112,6 @@ def co_occurrence(member: DataFrame, core: DataFrame) -> DataFrame:
     return a.join(b, "grp").where("src < dst").groupBy("src", "dst").agg(F.count("*").cast("double").alias("w"))
 
 
-def nest(assoc: DataFrame) -> DataFrame:
-    """(doc, terms): one row a document."""
-    return assoc.groupBy("doc").agg(F.array_sort(F.collect_list(F.struct("actor", "n"))).alias("terms"))
-
-
 def suggest_x(n_core: int, n_edges: int, dense_degree: float = 50.0) -> float:
     """0.9 for sparse core networks, 0.1 for dense ones: the two settings in use; the cut is the mean degree ``dense_degree``."""
     return 0.1 if n_core and 2 * n_edges / n_core >= dense_degree else 0.9

@@ -29,11 +29,6 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "csv", sep: str = "\t"
     return df.select("src", "dst", F.coalesce("w", F.lit(1.0)).alias("w") if weighted else F.lit(1.0).alias("w"))
 
 
-def write_bucketed(df: DataFrame, table: str, key: str, buckets: int) -> None:
-    """A table whose rows are laid out by ``key``, so later joins and sums on it need no shuffle."""
-    df.write.mode("overwrite").bucketBy(buckets, key).sortBy(key).saveAsTable(table)
-
-
 def save_model(model: Model, path: str) -> None:
     """Parquet tables for the parameters, and the trace and size as JSON lines."""
     for name in ("theta", "phi", "psi", "pa"):
