@@ -3,6 +3,10 @@
 The toxicity stage drops documents that its model rejects, line dedup rewrites texts, near-dedup keeps
 one document of each group (shingles of five words, similarity 0.8), decontamination drops documents
 that hold a window of a benchmark item, and the last stage returns ids and decoded texts.
+
+Defined results: a null text counts as empty, is scored by the model's bias and passes the other stages as it is. A null
+or repeated doc_id stands for its own row: of equal rows near-dedup keeps one. Ties between ids cannot arise, as
+the smallest id and then the text decide. An empty table passes every stage as an empty table.
 """
 
 from __future__ import annotations
