@@ -21,6 +21,8 @@ from pyspark.sql import types as T
 
 #: Largest size, by the rows' own lengths, of a side that is broadcast.
 BROADCAST_BYTES = 256 << 20
+#: Rows that are worth a bucket of their own.
+BUCKET_ROWS = 20_000
 
 _fallback: list[str] = []
 _scopes: list[list[DataFrame]] = []
@@ -58,9 +60,12 @@ def materialise(df: DataFrame, tag: str = "step") -> DataFrame:
 
 
 def materialise_by(df: DataFrame, key: str, tag: str = "laid", buckets: int | None = None) -> DataFrame:
-    """Like ``materialise``, laid out in buckets of ``key``: joins and sums on it then need no shuffle of this table."""
+    """Like ``materialise``, laid out in buckets of ``key``: joins and sums on it then need no shuffle of this table.
+
+    There are as many buckets as shuffle partitions, but no more than one for ``BUCKET_ROWS`` rows, so ``df`` should be cheap to count.
+    """
     spark = df.sparkSession
-    path, n = new_path(spark, tag), buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    path, n = new_path(spark, tag), buckets or max(1, min(int(spark.conf.get("spark.sql.shuffle.partitions")), df.count() // BUCKET_ROWS))
     name = f"cc_{uuid.uuid4().hex}"
     df.repartition(n, key).write.bucketBy(n, key).sortBy(key).option("path", path).saveAsTable(name)
     out = spark.table(name)
