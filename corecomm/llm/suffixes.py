@@ -283,12 +283,19 @@ def repeated_spans(docs: DataFrame, length: int = 400, text_col: str = "text") -
     texts = _texts(docs, text_col)
     each = texts.select("h1", "h2", _units_udf(length)(F.col("text")).alias("us")).select("h1", "h2", F.explode("us").alias("u")).select("h1", "h2", "u.anchor", "u.unit", "u.lo", "u.hi")
     all_units = materialise(each, "units")
-    twice = all_units.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor")
-    live = all_units.join(twice, "anchor", "left_semi")
-    kinds = materialise(live.groupBy("anchor", "unit").agg(F.count("*").alias("n"), F.min(F.struct("h1", "h2", "lo", "hi")).alias("at")), "kinds")
+    twice = materialise(all_units.groupBy("anchor").agg(F.count("*").alias("n")).where("n > 1").select("anchor"), "twice")
+    # equal units collapse before the shuffle, which goes by anchor and unit: an anchor with many units is spread over tasks
+    kind = [F.count("*").alias("n"), F.min(F.struct("h1", "h2", "lo", "hi")).alias("at")]
+    if is_small(twice, BROADCAST_ROWS):
+        kinds = all_units.join(F.broadcast(twice), "anchor", "left_semi").groupBy("anchor", "unit").agg(*kind)
+    else:
+        kinds = all_units.groupBy("anchor", "unit").agg(*kind).join(twice, "anchor", "left_semi")
+    kinds = materialise(kinds, "kinds")
     settled = all_units.join(kinds.where("n > 1").select("anchor", "unit"), ["anchor", "unit"], "left_semi").select("h1", "h2", F.col("lo").alias("a"), (F.col("hi") + length).alias("b"))
     mixed = kinds.groupBy("anchor").agg(F.count("*").alias("kinds"), F.min("n").alias("least"), F.sum(F.col("at.hi") - F.col("at.lo") + length + 1).alias("size")).where("kinds > 1 and least = 1")
-    work = materialise(kinds.join(mixed.select("anchor", "size"), "anchor").select("anchor", "n", "size", "at.h1", "at.h2", "at.lo", (F.col("at.hi") + length).alias("end")), "work")
+    mixed = materialise(mixed.select("anchor", "size"), "mixed")
+    mixed = F.broadcast(mixed) if is_small(mixed, BROADCAST_ROWS) else mixed
+    work = materialise(kinds.join(mixed, "anchor").select("anchor", "n", "size", "at.h1", "at.h2", "at.lo", (F.col("at.hi") + length).alias("end")), "work")
     wants = work.groupBy("h1", "h2").agg(F.collect_list(F.struct("anchor", "n", "size", "lo", "end")).alias("wants"))
     some = work.select("h1", "h2").distinct()
     some = F.broadcast(some) if is_small(some, BROADCAST_ROWS) else some
