@@ -52,7 +52,7 @@ def grams(texts: list[str], bits: int) -> tuple[np.ndarray, np.ndarray, np.ndarr
     global _WORD
     if _WORD is None:
         _WORD = _word_chars()
-    marks = "\x01".join(["", *(t.lower() for t in texts), ""])
+    marks = "\x01".join(["", *(t.lower().replace("\x01", " ") for t in texts), ""])  # the mark itself is no part of a word
     code = np.frombuffer(marks.encode("utf-32-le", "surrogatepass"), np.uint32)
     border = code == 1
     word = np.where(code < 0x10000, _WORD[np.minimum(code, 0xFFFF)], True) & ~border

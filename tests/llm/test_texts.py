@@ -265,6 +265,36 @@ def test_unseen_misspelling_scores_high():
     assert s[0] < 0.5 < s[1]
 
 
+def grams_by_hand(texts, bits):
+    """(bucket, weight, text) of every n-gram, from the words one by one."""
+    out, top = [], 2**64
+    for d, t in enumerate(texts):
+        words = "".join(c if ord(c) > 0xFFFF or c.isalnum() else " " for c in t.lower()).split(" ")
+        words = [w for w in words if w]
+        for w in words:
+            code = [1, *map(ord, w), 1]
+            own = []
+            for n in toxicity.SIZES:
+                for i in range(len(code) - n + 1):
+                    h = 0
+                    for c in code[i : i + n]:
+                        h = (h * 0x9E3779B97F4A7C15 + c) % top
+                    h = ((h ^ (h >> 29)) + n) * 0xBF58476D1CE4E5B9 % top
+                    own.append(h >> (64 - bits))
+            out += [(b, 1 / len(own) / len(words), d) for b in own]
+    return out
+
+
+def test_grams_and_scores_by_hand():
+    texts = ["Hello, wörld!", "", "a bc 1x2", "😀 ok", "with a \x01 mark \x01", "\x01", "tail"] + [t for t in corpus(2, 10) if t]
+    want = grams_by_hand(texts, 12)
+    got = list(zip(*toxicity.grams(texts, 12)))
+    assert sorted((int(b), round(float(w), 6), int(d)) for b, w, d in got) == sorted((b, round(w, 6), d) for b, w, d in want)
+    model = toxicity.ToxicityModel(np.random.default_rng(0).normal(size=1 << 12).astype(np.float32), 0.25, 12)
+    odds = [0.25 + sum(float(model.part[b]) * w for b, w, d in want if d == i) for i in range(len(texts))]
+    assert np.allclose(model.score(texts), 1 / (1 + np.exp(-np.array(odds))), atol=1e-6)
+
+
 # --- all of them on odd tables
 
 ODD = "doc_id long, text string, lang string, n_lines string, kept int, ids int, decoded int, score string, predicted string, n int, id int, key int, cid int, h1 string, h2 string, size int, item int, component_id int"
