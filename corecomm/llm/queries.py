@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from corecomm.llm import chats, line_dedup, minmax, phrase_index, pieces, projections, revisits, suffixes, toxicity, url_rules
@@ -45,27 +45,42 @@ def op4_piece_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     return done.select("doc_id", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.sha2("ids", 256).alias("ids_sha256"), F.sha2("decoded", 256).alias("decoded_sha256"))
 
 
+#: The captures made of a page: number, every how many pages, seconds after the page's time, and what tells the tags of its responses apart.
+RESPONSES = ((0, 1, 0, ""), (1, 3, 1200, "-2"), (2, 6, 1200, "-3"))
+REVISITS = ((3, 7, -600), (4, 1, 1800), (5, 5, 259_200))
+
+
 def capture_records(pages: DataFrame) -> DataFrame:
-    """Captures made from ``pages``: a full response of every page, and half an hour later a 304 revisit.
+    """Captures made from ``pages``, several of each url, so that a revisit has responses to choose from.
 
-    Times follow the page number. The revisit's entity tag is that of the page, but for every fourth page
-    (by crc32 of the number), where it differs, and every fifth, where it has none.
+    Times follow the page number, a minute a page. Every page has a full response; every third a second one 20 minutes later, and
+    every sixth a third at the same time as the second, of which the larger record number counts. 304 revisits come 10 minutes
+    before all of them (every seventh page), after half an hour (all) and after three days (every fifth). A revisit sends the tag
+    of the page's latest response, but for every fourth page, where it is another, and every fifth, where it sends none: of these the
+    odd ones send a date of last change, which differs from the stored one on every third page.
     """
-    number = F.crc32(F.col("page_id").cast("string").cast("binary"))
-    tag = F.concat(F.lit('"'), F.md5(F.coalesce("html", F.lit(""))), F.lit('"'))
-    start = F.timestamp_seconds(F.lit(1_700_000_000) + F.col("page_id") * 60)
-    response = pages.select(
-        (F.col("page_id") * 2).alias("record_id"), "url", start.alias("ts"), F.lit("response").alias("kind"), F.lit(200).alias("status"),
-        F.create_map(F.lit("ETag"), tag, F.lit("Content-Length"), F.octet_length(F.coalesce("html", F.lit(""))).cast("string"), F.lit("Date"), start.cast("string")).alias("headers"),
-    )
-    later = start + F.expr("interval 30 minutes")
-    sent = F.when(number % 4 == 0, F.lit('"other"')).otherwise(F.concat(F.lit("W/"), tag))
-    base = F.create_map(F.lit("Date"), later.cast("string"), F.lit("Content-Length"), F.lit("0"))
-    revisit = pages.select(
-        (F.col("page_id") * 2 + 1).alias("record_id"), "url", later.alias("ts"), F.lit("revisit").alias("kind"), F.lit(304).alias("status"),
-        F.when(number % 5 == 0, base).otherwise(F.map_concat(base, F.create_map(F.lit("ETag"), sent))).alias("headers"),
-    )
-    return response.unionByName(revisit)
+    page = F.col("page_id")
+    every = lambda n: F.lit(True) if n == 1 else page % n == 0
+    tag = lambda mark: F.concat(F.lit('"'), "digest", mark, F.lit('"'))
+    day = lambda add: F.concat(F.lit("day "), ((page + add) % 9).cast("string"))
+    newest = F.when(page % 6 == 0, RESPONSES[2][3]).when(page % 3 == 0, RESPONSES[1][3]).otherwise(RESPONSES[0][3])
+    sent = F.when(page % 4 == 0, F.lit('"other"')).otherwise(F.concat(F.lit("W/"), tag(newest)))
+    moved = F.when(page % 3 == 0, 1).otherwise(0)
+    none = F.create_map().cast("map<string,string>")
+    validator = F.when(page % 10 == 0, none).when(page % 5 == 0, F.create_map(F.lit("Last-Modified"), day(moved))).otherwise(F.create_map(F.lit("ETag"), sent))
+
+    def record(number: int, n: int, seconds: int, kind: str, status: int, size: Column, more: Column) -> Column:
+        at = F.lit(1_700_000_000 + seconds) + page * 60
+        headers = F.map_concat(F.create_map(F.lit("Date"), at.cast("string"), F.lit("Content-Length"), size.cast("string")), more)
+        made = F.struct((page * 8 + number).alias("record_id"), F.timestamp_seconds(at).alias("ts"), F.lit(kind).alias("kind"), F.lit(status).alias("status"), headers.alias("headers"))
+        return F.when(every(n), made)
+
+    full = [record(k, n, s, "response", 200, F.col("size"), F.create_map(F.lit("ETag"), tag(F.lit(mark)), F.lit("Last-Modified"), day(0))) for k, n, s, mark in RESPONSES]
+    again = [record(k, n, s, "revisit", 304, F.lit(0), validator) for k, n, s in REVISITS]
+    html = F.coalesce("html", F.lit(""))
+    read = pages.select("page_id", "url", F.md5(html).alias("digest"), F.octet_length(html).alias("size"))
+    records = F.filter(F.array(*full, *again), lambda r: r.isNotNull())
+    return read.select("url", F.explode(records).alias("r")).select("r.record_id", "url", "r.ts", "r.kind", "r.status", "r.headers")
 
 
 def op5_revisit_resolution(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -201,6 +216,31 @@ pairs AS MATERIALIZED (SELECT doc_id, item_id FROM (SELECT DISTINCT doc_id, term
 m AS MATERIALIZED (SELECT DISTINCT doc_id, item_id, term, p - o AS s FROM pairs JOIN it USING (item_id) JOIN dt USING (doc_id, term)),
 x AS (SELECT a.doc_id, a.item_id, a.s FROM (SELECT DISTINCT doc_id, item_id, s FROM m) a JOIN m b ON a.doc_id = b.doc_id AND a.item_id = b.item_id AND b.s BETWEEN a.s AND a.s + 5 JOIN need n ON n.item_id = a.item_id GROUP BY a.doc_id, a.item_id, a.s, n.need HAVING count(DISTINCT b.term) = n.need)
 SELECT doc_id, CAST(item_id AS VARCHAR) AS item, min(s) AS near FROM x GROUP BY doc_id, item_id
+""",
+    "op5_revisit_resolution": f"""
+WITH t AS (SELECT page_id AS p, md5(coalesce(html, '')) AS d, strlen(coalesce(html, '')) AS size, regexp_replace(regexp_replace(url, '#[\\s\\S]*$', ''), '^[A-Za-z][A-Za-z0-9+.-]*://', '') AS rest FROM pages),
+q AS (SELECT *, list_sort(list_filter(string_split(regexp_extract(rest, '\\?([\\s\\S]*)$', 1), '&'), lambda x: x <> '' AND NOT starts_with(x, 'utm_'))) AS args FROM t),
+u AS (
+  SELECT p, d, size, regexp_replace(regexp_replace(lower(regexp_extract(rest, '^([^/?]*)', 1)), '^www\\.', ''), ':(80|443)$', '')
+    || regexp_replace(regexp_extract(rest, '^[^/?]*([^?]*)', 1), '/+$', '') || CASE WHEN len(args) > 0 THEN '?' || array_to_string(args, '&') ELSE '' END AS url FROM q
+), f AS (
+  SELECT p * 8 + k AS id, url, 1700000000 + p * 60 + s AS sec, '"' || d || mark || '"' AS etag, 'day ' || (p % 9) AS day, CAST(size AS VARCHAR) AS size
+  FROM u, (VALUES {", ".join(f"({k}, {n}, {s}, '{mark}')" for k, n, s, mark in RESPONSES)}) c(k, n, s, mark) WHERE n = 1 OR p % n = 0
+), r AS (
+  SELECT p * 8 + k AS id, url, 1700000000 + p * 60 + s AS sec,
+    CASE WHEN p % 5 = 0 THEN NULL WHEN p % 4 = 0 THEN '"other"' ELSE 'W/"' || d || CASE WHEN p % 6 = 0 THEN '-3' WHEN p % 3 = 0 THEN '-2' ELSE '' END || '"' END AS etag,
+    CASE WHEN p % 10 = 5 THEN 'day ' || ((p + CASE WHEN p % 3 = 0 THEN 1 ELSE 0 END) % 9) END AS day
+  FROM u, (VALUES {", ".join(f"({k}, {n}, {s})" for k, n, s in REVISITS)}) c(k, n, s) WHERE n = 1 OR p % n = 0
+), best AS (
+  SELECT r.id AS rid, f.id, f.etag, f.day, f.size FROM r JOIN f ON f.url = r.url AND f.sec <= r.sec
+  QUALIFY row_number() OVER (PARTITION BY r.id ORDER BY f.sec DESC, f.id DESC) = 1
+), j AS (
+  SELECT r.id AS record_id, r.etag AS mine, r.sec, best.*, CASE WHEN best.id IS NULL THEN 'no_response' ELSE
+    CASE coalesce(regexp_replace(r.etag, '^W/', '') = regexp_replace(best.etag, '^W/', ''), r.day = best.day) WHEN true THEN 'resolved' WHEN false THEN 'changed' ELSE 'unchecked' END END AS state
+  FROM r LEFT JOIN best ON best.rid = r.id
+)
+SELECT record_id, CASE WHEN state IN ('resolved', 'unchecked') THEN id END AS source_id, state, CASE WHEN state IN ('resolved', 'unchecked') THEN coalesce(mine, etag) ELSE mine END AS etag,
+  CAST(sec AS VARCHAR) AS date, CASE WHEN state IN ('resolved', 'unchecked') THEN size ELSE '0' END AS content_length FROM j
 """,
     # every window of 400 bytes as a row, by its md5 and its first bytes; texts as hex, two digits a byte
     "op6_suffix_dedup": """
@@ -269,5 +309,4 @@ SELECT doc_id, count(*) AS n_lines, CAST(count(*) FILTER (gone) AS BIGINT) AS n_
 FROM f GROUP BY doc_id
 """,
 }
-# No SQL: op4 (the library's encoder), op5 (crc32, by which its revisits are made, isn't among DuckDB's functions) and
-# op8 (a trained model); brute-force and round-trip tests stand in.
+# No SQL: op4 (the library's encoder) and op8 (a trained model); brute-force and round-trip tests stand in.
