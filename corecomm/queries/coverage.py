@@ -85,11 +85,18 @@ def op_join_range_cdf(spark, sf_dir):
     return draws.join(spans, "cell").where("x >= lo and x < hi").select("k", "p_partkey")
 
 
-@query("SELECT a.user_id AS u, b.user_id AS v, count(*) AS times FROM (SELECT DISTINCT user_id, date_trunc('hour', ts) AS h FROM events WHERE event_type = 'purchase') a JOIN (SELECT DISTINCT user_id, date_trunc('hour', ts) AS h FROM events WHERE event_type = 'purchase') b ON a.h = b.h AND a.user_id < b.user_id GROUP BY ALL")
+@query("""WITH e AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase')
+SELECT least(a.user_id, b.user_id) AS u, greatest(a.user_id, b.user_id) AS v, count(*) AS times FROM e a JOIN e b ON b.ts BETWEEN a.ts AND a.ts + INTERVAL 1 HOUR AND a.user_id <> b.user_id
+WHERE b.ts > a.ts OR b.event_id > a.event_id GROUP BY ALL""")
 def op_join_interval_events(spark, sf_dir):
-    """Pairs of users that bought within the same hour."""
-    e = _t(spark, sf_dir, "events", "user_id", "ts", "event_type").where("event_type = 'purchase'").select("user_id", F.date_trunc("hour", F.col("ts")).alias("h")).distinct()
-    return e.select("h", F.col("user_id").alias("u")).join(e.select("h", F.col("user_id").alias("v")), "h").where("u < v").groupBy("u", "v").agg(F.count("*").alias("times"))
+    """Pairs of users by purchases at most an hour apart: each purchase meets those of its own hour and the next, so the join is on equal hours."""
+    hour = 3_600_000_000
+    e = _t(spark, sf_dir, "events", "event_id", "user_id", "ts", "event_type").where("event_type = 'purchase'").select("event_id", "user_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    cell = F.floor(F.col("at") / hour)
+    first = e.select(F.col("event_id").alias("i"), F.col("user_id").alias("a"), F.col("at").alias("from"), F.explode(F.array(cell, cell + 1)).alias("cell"))
+    later = e.select("event_id", F.col("user_id").alias("b"), "at", cell.alias("cell"))
+    near = F.col("at").between(F.col("from"), F.col("from") + hour) & (F.col("a") != F.col("b")) & ((F.col("at") > F.col("from")) | (F.col("event_id") > F.col("i")))
+    return first.join(later, "cell").where(near).groupBy(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).agg(F.count("*").alias("times"))
 
 
 @query("SELECT p.event_id, (SELECT max(s.ts) FROM events s WHERE s.user_id = p.user_id AND s.event_type = 'signup' AND s.ts <= p.ts) AS signup FROM events p WHERE p.event_type = 'purchase'")
@@ -120,9 +127,15 @@ def op_agg_partial_distinct(spark, sf_dir):
     return _t(spark, sf_dir, "lineitem").groupBy("l_returnflag").agg(F.count_distinct("l_suppkey").alias("suppliers"), F.round(F.sum("l_quantity"), 2).alias("quantity"), F.min("l_shipdate").alias("first"), F.max("l_shipdate").alias("last"))
 
 
-@query()
+@query("SELECT l_returnflag, count(DISTINCT l_orderkey) AS orders, true AS orders_close, true AS middle_close FROM lineitem GROUP BY l_returnflag")
 def op_agg_approx_distinct(spark, sf_dir):
-    return _t(spark, sf_dir, "lineitem", "l_returnflag", "l_orderkey").groupBy("l_returnflag").agg(F.approx_count_distinct("l_orderkey", 0.02).alias("orders"), F.percentile_approx("l_orderkey", 0.5).alias("middle"))
+    """Sketches held against exact counts: distinct orders at a standard error of 2 % (close: within 10 %) and the middle key (close: 49 to 51 % of the rows lie at or below it)."""
+    lines = _t(spark, sf_dir, "lineitem", "l_returnflag", "l_orderkey")
+    about = lines.groupBy("l_returnflag").agg(F.approx_count_distinct("l_orderkey", 0.02).alias("about"), F.percentile_approx("l_orderkey", 0.5).alias("middle"))
+    keys = lines.groupBy("l_returnflag", "l_orderkey").agg(F.count("*").alias("n")).join(about, "l_returnflag")
+    below = F.sum(F.when(F.col("l_orderkey") <= F.col("middle"), F.col("n")).otherwise(0)) / F.sum("n")
+    exact = keys.groupBy("l_returnflag").agg(F.count("*").alias("orders"), F.first("about").alias("about"), below.alias("below"))
+    return exact.select("l_returnflag", "orders", (F.abs(F.col("about") - F.col("orders")) <= 0.1 * F.col("orders")).alias("orders_close"), F.col("below").between(0.49, 0.51).alias("middle_close"))
 
 
 @query("SELECT lang, source, count(*) AS docs, sum(n_chars) AS chars FROM documents GROUP BY ROLLUP (lang, source)")
@@ -266,9 +279,10 @@ def op_map_export(spark, sf_dir):
     return m.select("lang", F.col("m")["src0"].alias("src0"), F.size("m").cast("bigint").alias("sources"))
 
 
-@query("SELECT event_id, json_extract(props, '$.k')::INT AS k FROM events")
+@query("""SELECT event_id, json_extract(props, '$.k')::INT AS k, '{"k":' || json_extract(props, '$.k')::INT || ',"event_type":"' || event_type || '"}' AS made FROM events""")
 def op_json_props(spark, sf_dir):
-    return _t(spark, sf_dir, "events", "event_id", "props").select("event_id", F.from_json("props", "k int")["k"].alias("k"))
+    read = _t(spark, sf_dir, "events", "event_id", "event_type", "props").withColumn("k", F.from_json("props", "k int")["k"])
+    return read.select("event_id", "k", F.to_json(F.struct("k", "event_type")).alias("made"))
 
 
 # --- streams
@@ -301,7 +315,8 @@ def op_stream_dedup(spark, sf_dir):
     return live.run_to_table(live.deduplicated(s.unionByName(_stream(spark, sf_dir))).select("event_id", "user_id"), "dedup")
 
 
-@query()
+@query("""SELECT * FROM (SELECT date_trunc('hour', ts)::TIMESTAMP AS start, event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY ALL)
+WHERE start + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events)""")
 def op_stream_late(spark, sf_dir):
     """Windows that the watermark has closed, in append mode."""
     return live.run_to_table(live.tumbling(_stream(spark, sf_dir)), "late", "append")
@@ -313,7 +328,14 @@ def op_stream_indegree(spark, sf_dir):
     return pairs.groupBy("actor").agg(F.count("*").alias("score"))
 
 
-@query()
+def _fold_all_sql() -> str:
+    out = []
+    for r in (1, 2):
+        out += [G.e_step(f"fr{r}", "dw", f"theta_f{r - 1}", "phi2"), G.counts(f"fc{r}", f"fr{r}", "doc"), G.rows(f"theta_f{r}", f"fc{r}", "doc")]
+    return G.with_(*G.W2, G.em("dw", 2), G.start("dw", name="_f", seed=0), *out, select=f"SELECT doc, {G.rounded(Z)} FROM theta_f2")
+
+
+@query(_fold_all_sql())
 def op_stream_fold_in(spark, sf_dir):
     """theta of documents that arrive as a stream, under a model of the whole table."""
     w = word_model(spark, sf_dir)

@@ -13,7 +13,7 @@ SF = "/root/testdata/sf0.001"
 #: One query of each kind; the driver compares all of them.
 NAMES = [
     "scm_communities", "pareto_words", "lorenz_words", "core_top_fraction", "edge_kinds_reciprocal", "assoc_supplier_coorder", "core_network_words", "plsa_loglik_trace", "plsa_fold_in", "smoothness_before_after",
-    "scm_objective_trace", "pairwise_bruteforce", "size_balance", "recommend_map", "scm_descent", "newton_sweep", "scm_lda", "plsa_best_of_restarts", "plsa_sampled_documents", "balance_all", "edge_betweenness_small", "kmeans_embeddings", "bkn_loglik", "op_join_asof_events", "op_agg_pivot_contingency", "op_stream_session", "op_udtf_pairs", "op_udf_scalar", "op_edge_list_text",
+    "scm_objective_trace", "pairwise_bruteforce", "size_balance", "recommend_map", "scm_descent", "newton_sweep", "scm_lda", "plsa_best_of_restarts", "plsa_sampled_documents", "balance_all", "edge_betweenness_small", "kmeans_embeddings", "bkn_loglik", "op_join_asof_events", "op_join_interval_events", "op_agg_approx_distinct", "op_json_props", "op_stream_late", "op_stream_fold_in", "op_agg_pivot_contingency", "op_stream_session", "op_udtf_pairs", "op_udf_scalar", "op_edge_list_text",
 ]
 
 
