@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 
 from corecomm import workloads as W
 from corecomm.functions.exprs import tokens
+from corecomm.operators.running import running_sum
 from corecomm.plans.scratch import materialise, new_path
 from corecomm.queries import sqlgen as G
 from corecomm.queries.model import Z, plsa_of, query, r6, word_model
@@ -76,12 +77,12 @@ _CDF = "cdf AS (SELECT p_partkey, sum(p_retailprice) OVER o - p_retailprice AS l
 def op_join_range_cdf(spark, sf_dir):
     """Evenly spaced draws looked up in cumulative intervals: both sides are cut into cells, so the join is on equal cells."""
     part = _t(spark, sf_dir, "part", "p_partkey", "p_retailprice")
-    w = Window.orderBy("p_partkey").rowsBetween(Window.unboundedPreceding, 0)
-    cdf = materialise(part.withColumn("hi", F.sum("p_retailprice").over(w)).withColumn("lo", F.col("hi") - F.col("p_retailprice")).select("p_partkey", "lo", "hi"))
-    top = cdf.agg(F.max("hi")).first()[0]
-    cell = top / 1000
-    spans = cdf.withColumn("cell", F.explode(F.sequence(F.floor(F.col("lo") / cell), F.floor(F.col("hi") / cell))))
-    draws = spark.range(1000).select(F.col("id").alias("k"), ((F.col("id") + 0.5) / 1000 * top).alias("x")).withColumn("cell", F.floor(F.col("x") / cell))
+    cdf = materialise(running_sum(part, "p_partkey", "p_retailprice").withColumn("lo", F.col("hi") - F.col("p_retailprice")).select("p_partkey", "lo", "hi"))
+    top = cdf.agg(F.max("hi")).first()[0] or 0.0
+    width = top / 1000 or 1.0
+    cell = lambda at: F.floor(F.least(F.greatest(F.col(at) / width, F.lit(-1.0)), F.lit(1000.0)))  # noqa: E731  all draws lie in between
+    spans = cdf.withColumn("cell", F.explode(F.sequence(cell("lo"), cell("hi"))))
+    draws = spark.range(1000).select(F.col("id").alias("k"), ((F.col("id") + 0.5) / 1000 * top).alias("x")).withColumn("cell", cell("x"))
     return draws.join(spans, "cell").where("x >= lo and x < hi").select("k", "p_partkey")
 
 
