@@ -27,7 +27,7 @@ import math
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from corecomm.llm.batches import small_batches, text_udf, tidy
@@ -40,8 +40,8 @@ MISS = 1e-6
 PAIR_BUCKET = 8
 #: Levels of distance from the hub that lookups are sized by; the last holds all that is farther.
 LEVELS = 48
-#: Share of a hub's members beyond which a difference counts as common and is looked up last.
-COMMON = 0.125
+#: Levels that lookups are joined by at a time.
+BAND = 6
 #: Most ids that a broadcast may hold (under 100 MB).
 BROADCAST_IDS = 1_000_000
 _U = np.uint64
@@ -249,7 +249,7 @@ def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFra
     |h| - |Mx| - |My| + |Ax & Ay| + |Mx & My|. With c = t / (1 + t) and f(x) = c |x| + |Mx| - |h| / 2, a link needs f(x) + f(y)
     shared differences at least. One of the two lies outside the hub's component, so it misses the threshold with the hub and
     the sum is above 0. It is enough to look up so many differences of each that fewer than that are left over, in one
-    order for all: rare additions, rare gaps, then what many members share. Members are dealt into levels of f, and how many are
+    order for all: what fewest members share comes first. Members are dealt into levels of f, and how many are
     looked up depends on the own f and the partner's level: far members need many shared differences, so few lookups.
     """
     own = sets.select("cid", F.col("shingles").alias("own"))
@@ -265,20 +265,22 @@ def _by_difference(members: DataFrame, sets: DataFrame, percent: int) -> DataFra
         .select("hub", "cid", "n", "comp", (F.col("comp") != F.col("home")).alias("out"), "plus", "minus", f.alias("f"), level.alias("level"), step.alias("step"), (-(1 - 2 * c) * half).alias("floor"))
     )
     apart = materialise(apart, "apart")
-    kind = lambda name: F.transform(name, lambda v: F.struct(F.lit(name).alias("kind"), v.alias("v")))
-    needed = F.greatest(F.lit(1), F.ceil(F.col("f") + F.col("floor") + F.col("other") * F.col("step") - 1e-9))
-    looked_up = F.slice("order", F.lit(1), F.greatest(F.lit(0), F.size("order") - needed + 1).cast("int"))
-    # differences that many members share, such as the hub's own changes, come last
-    counted = apart.select("hub", F.explode(F.concat(kind("plus"), kind("minus"))).alias("d")).groupBy("hub", "d").agg(F.count("*").alias("df"))
-    often = counted.join(apart.groupBy("hub").agg(F.count("*").alias("m")), "hub").where(F.col("df") > COMMON * F.col("m")).groupBy("hub").agg(F.collect_set("d").alias("often"))
-    levels = apart.groupBy("hub").agg(F.collect_set("level").alias("all"), F.collect_set(F.when(F.col("out"), F.col("level"))).alias("outs"))
-    every = F.concat(kind("plus"), kind("minus"))
-    usual = F.coalesce(F.col("often"), F.array().cast("array<struct<kind:string,v:bigint>>"))
-    placed = apart.join(levels, "hub").join(often, "hub", "left").withColumn("order", F.concat(F.array_except(every, usual), F.array_intersect(every, usual)))
-    listed = placed.withColumn("other", F.explode("outs")).withColumn("d", F.explode(looked_up)).select("hub", F.col("other").alias("lx"), F.col("level").alias("ly"), "d.kind", "d.v", F.col("cid").alias("y"), F.col("n").alias("ny"), F.col("comp").alias("cy"))
-    asked = placed.where("out").withColumn("other", F.explode("all")).withColumn("d", F.explode(looked_up)).select("hub", F.col("level").alias("lx"), F.col("other").alias("ly"), "d.kind", "d.v", F.col("cid").alias("x"), F.col("n").alias("nx"), F.col("comp").alias("cx"))
-    close = (F.col("cx") != F.col("cy")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny"))
-    return asked.join(listed, ["hub", "lx", "ly", "kind", "v"]).where(close).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    kind = lambda name, added: F.transform(name, lambda v: F.struct(F.lit(added).alias("added"), v.alias("v")))
+    diffs = materialise(apart.select("hub", "cid", F.explode(F.concat(kind("plus", True), kind("minus", False))).alias("d")).select("hub", "cid", "d.*"), "diffs")
+    # a difference that a single member holds stands first in its order and meets none, so it needs no row
+    shared = diffs.groupBy("hub", "added", "v").agg(F.count("*").alias("df")).where("df > 1")
+    own_order = Window.partitionBy("hub", "cid").orderBy("df", "added", "v")
+    ranked = diffs.join(shared, ["hub", "added", "v"]).withColumns({"nth": F.row_number().over(own_order), "held": F.count("*").over(Window.partitionBy("hub", "cid"))})
+    # looked up for the partners' levels that need at most those from it on: one row holds the highest such level
+    reach = F.floor((F.col("held") - F.col("nth") + 1 - F.col("f") - F.col("floor")) / F.col("step") + 1e-6)
+    few = apart.select("hub", "cid", "n", "comp", "out", "f", "floor", "step", "level")
+    places = materialise(ranked.join(few, ["hub", "cid"]).withColumn("reach", reach).where("reach >= 0").select("hub", "added", "v", "cid", "n", "comp", "out", "level", "reach"), "places")
+    # equal keys also agree on the bands of both levels, which leaves few pairs whose levels are not within each other's reach
+    band, upto = F.floor(F.col("level") / BAND), F.sequence(F.lit(0).cast("long"), F.floor(F.least("reach", F.lit(LEVELS - 1)) / BAND))
+    asked = places.where("out").select("hub", "added", "v", band.alias("bx"), F.explode(upto).alias("by"), F.col("cid").alias("x"), F.col("n").alias("nx"), F.col("comp").alias("cx"), F.col("level").alias("lx"), F.col("reach").alias("rx"))
+    listed = places.select("hub", "added", "v", F.explode(upto).alias("bx"), band.alias("by"), F.col("cid").alias("y"), F.col("n").alias("ny"), F.col("comp").alias("cy"), F.col("level").alias("ly"), F.col("reach").alias("ry"))
+    close = (F.col("cx") != F.col("cy")) & (F.col("lx") <= F.col("ry")) & (F.col("ly") <= F.col("rx")) & (100 * F.least("nx", "ny") >= percent * F.greatest("nx", "ny"))
+    return asked.join(listed, ["hub", "added", "v", "bx", "by"]).where(close).select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
 
 
 def keep_one(docs: DataFrame, percent: int = 80, shingle: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
